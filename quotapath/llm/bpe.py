@@ -1,7 +1,7 @@
 """Byte-level BPE by corpus-level merge replay, and decoding.
 
 The distinct pieces of a whole block of texts are laid out as one symbol string.  An inverted
-index from merge rank to positions is built once; merges are then applied to all pieces
+index holds the positions of the pairs that make each rank; merges are applied to all pieces
 together in rank order, and each one re-indexes its two neighbours only.
 """
 
@@ -9,16 +9,19 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import heapq
+import itertools
 import re
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import arrow_map, batch
+from .hashtable import HashTable
+from .wordvec import mix
 
 #: A blank between two characters that are surely no white space always opens a piece.
 _SAFE = r"[!-~¡-ɏ]"
@@ -34,101 +37,135 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 
 class MergeReplay:
-    """Encoder of distinct byte strings by the merges that ``ranks`` imply."""
+    """Encoder of distinct byte strings by the merges that ``ranks`` imply (fewer than 2^24 of them).
 
-    def __init__(self, ranks: dict[bytes, int]):
+    Merges go through the ranks in ascending bands.  Within a band every piece applies its lowest
+    rank, all pieces at once, until none of the band is left; so each piece sees its merges
+    in rank order, and only the neighbours of a merge are looked at again.
+    """
+
+    def __init__(self, ranks: dict[bytes, int], bands: int = 48):
         self.ranks = ranks
         self.token = {r: t for t, r in ranks.items()}
-        self.byte = [ranks[bytes([b])] for b in range(256)]
-        self._pair: dict[tuple[int, int], int] = {}
-
-    def _merged(self, a: int, b: int) -> int:
-        """Rank of the token that symbols a and b make together, -1 if there is none."""
-        got = self._pair.get((a, b))
-        if got is None:
-            got = self._pair[a, b] = self.ranks.get(self.token[a] + self.token[b], -1)
-        return got
+        self.byte = np.array([ranks[bytes([b])] for b in range(256)], np.int64)
+        #: (left << 24 | right) -> the token that both make together.
+        self.pair = {ranks[t[:k]] << 24 | ranks[t[k:]]: r for t, r in ranks.items() for k in range(1, len(t)) if t[:k] in ranks and t[k:] in ranks}
+        self.table = HashTable(mix(np.fromiter(self.pair, np.uint64, len(self.pair))))
+        self.made = np.append(np.fromiter(self.pair.values(), np.int64, len(self.pair)), -1)
+        most = max(ranks.values()) + 1
+        self.edges = np.unique(np.geomspace(min(256, most), most, bands).astype(np.int64)).tolist()[1:] or [most]
+
+    def merged(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Rank of the token that each pair of symbols makes, -1 if there is none."""
+        return self.made[self.table.find(mix((a << 24 | b).astype(np.uint64)))]
 
     def encode(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
         """Token ids of every piece; a piece that is a token is that token alone."""
-        out: list = [None] * len(pieces)
-        sym: list[int] = []
-        spans = []
-        for i, p in enumerate(pieces):
-            if (r := self.ranks.get(p)) is not None:
-                out[i] = (r,)
-            else:
-                spans.append((i, len(sym), len(sym) + len(p)))
-                sym.extend(map(self.byte.__getitem__, p))
-                sym.append(-1)  # nothing merges across it
-        n = len(sym)
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        merged = self._merged
-        where: dict[int, list[int]] = {}
-        for p in range(n - 1):
-            a, b = sym[p], sym[p + 1]
-            if a >= 0 and b >= 0 and (r := merged(a, b)) >= 0:
-                where.setdefault(r, []).append(p)
-        heap = list(where)
-        heapq.heapify(heap)
-        while heap:
-            r = heapq.heappop(heap)
-            todo = where.pop(r, None)
-            if todo is None:
-                continue
-            todo.sort()
-            for k, p in enumerate(todo):
-                if sym[p] < 0:
-                    continue
+        whole = [self.ranks.get(p) for p in pieces]
+        rest = [p for p, r in zip(pieces, whole, strict=True) if r is None]
+        done = iter(self._replay(rest) if rest else ())
+        return [(r,) if r is not None else next(done) for r in whole]
+
+    def _replay(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
+        sizes = np.fromiter(map(len, pieces), np.int64, len(pieces))
+        raw = np.frombuffer(b"".join(pieces), np.uint8)
+        n = len(raw)
+        piece = np.repeat(np.arange(len(pieces)), sizes)
+        sym = np.append(self.byte[raw], -1)
+        # Links: n stands for nothing beyond a piece's ends.
+        after, before = np.arange(1, n + 2), np.arange(-1, n)
+        ends = np.cumsum(sizes)
+        after[ends[sizes > 0] - 1] = n
+        before[(ends - sizes)[sizes > 0]] = n
+        #: Rank that the pair at each position makes now.
+        now = np.full(n + 1, -1, np.int64)
+        at = np.flatnonzero(after[:n] < n)
+        now[at] = self.merged(sym[at], sym[at + 1])
+        later = at[now[at] >= 0]
+        careful: list[int] = []
+        for edge in self.edges:
+            due = now[later] < edge
+            todo, later = later[due], later[~due]
+            while len(todo):
+                r = now[todo]
+                todo = np.unique(todo[(r >= 0) & (r < edge)])
+                if not len(todo):
+                    break
+                r, own = now[todo], piece[todo]
+                head = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
+                lowest = np.repeat(np.minimum.reduceat(r, head), np.diff(np.append(head, len(own))))
+                pick = r == lowest
+                p = todo[pick]
+                # Of pairs that overlap, every other one from the left.
+                joined = np.concatenate(([False], after[p[:-1]] == p[1:]))
+                if joined.any():
+                    run = np.flatnonzero(~joined)
+                    place = np.arange(len(p)) - np.repeat(run, np.diff(np.append(run, len(p))))
+                    p = p[place % 2 == 0]
+                r = now[p]
                 q = after[p]
-                if sym[q] < 0 or merged(sym[p], sym[q]) != r:
-                    continue
-                sym[p], sym[q] = r, -2
-                s = after[p] = after[q]
+                s = after[q]
+                sym[p], sym[q], now[q], after[p] = r, -1, -1, s
                 before[s] = p
-                lower = False
-                if sym[s] >= 0 and (x := merged(r, sym[s])) >= 0:
-                    if x in where:
-                        where[x].append(p)
-                    else:
-                        where[x] = [p]
-                        heapq.heappush(heap, x)
-                    lower = x < r
-                o = before[p]
-                if o >= 0 and sym[o] >= 0 and (x := merged(sym[o], r)) >= 0:
-                    if x in where:
-                        where[x].append(o)
-                    else:
-                        where[x] = [o]
-                        heapq.heappush(heap, x)
-                    lower = lower or x < r
-                if lower:  # a merge of lower rank came up: it goes first
-                    where.setdefault(r, []).extend(todo[k + 1 :])
-                    heapq.heappush(heap, r)
-                    break
-        for i, a, b in spans:
-            out[i] = tuple(x for x in sym[a:b] if x >= 0)
+                o = before[p]  # it may have been merged in this step too
+                touched = np.unique(np.concatenate((p, o[o < n])))
+                to = after[touched]
+                x = np.where(to < n, self.merged(sym[touched], sym[to]), -1)
+                now[touched] = x
+                low = np.zeros(len(pieces), np.int64)
+                low[piece[p]] = r
+                odd = (x >= 0) & (x < low[piece[touched]])
+                if odd.any():  # a merge of lower rank came up, maybe between merges of this step
+                    bad = np.unique(piece[touched[odd]])
+                    careful += bad.tolist()
+                    gone = np.isin(piece[touched], bad)
+                    now[np.flatnonzero(np.isin(piece, bad))] = -1
+                    touched, x = touched[~gone], x[~gone]
+                soon = (x >= 0) & (x < edge)
+                later = np.concatenate((later, touched[x >= edge]))
+                todo = np.concatenate((todo, touched[soon]))
+        left = sym[:n]
+        kept = left >= 0
+        ids = left[kept].tolist()
+        ends = np.cumsum(np.bincount(piece[kept], minlength=len(pieces))).tolist()
+        out = [tuple(ids[a:b]) for a, b in zip([0, *ends[:-1]], ends, strict=True)]
+        for i in careful:
+            out[i] = self.encode_alone(pieces[i])
         return out
 
+    def encode_alone(self, piece: bytes) -> tuple[int, ...]:
+        """One piece, one merge at a time: the leftmost pair of the lowest rank."""
+        sym = self.byte[np.frombuffer(piece, np.uint8)].tolist()
+        while len(sym) > 1:
+            made = [self.pair.get(a << 24 | b, -1) for a, b in itertools.pairwise(sym)]
+            some = [r for r in made if r >= 0]
+            if not some:
+                break
+            k = made.index(min(some))
+            sym[k : k + 2] = [made[k]]
+        return tuple(sym)
+
 
 class Encoder:
     """Texts to ids; pieces met before, in any text of this task, are looked up."""
 
-    def __init__(self, ranks: dict[bytes, int], pattern: str, max_known: int = 300_000):
+    def __init__(self, ranks: dict[bytes, int], pattern: str, max_known: int = 500_000):
         self.replay, self.pattern, self.max_known = MergeReplay(ranks), regex.compile(pattern), max_known
         self.known: dict[str, tuple[int, ...]] = {}
         self.text_of = {r: str(r) for r in self.replay.token}
 
     def learn(self, runs: set[str]) -> None:
-        """Encode all unseen runs of the block in one replay."""
+        """Encode all unseen runs of the block in one replay of their unseen pieces."""
         if len(self.known) > self.max_known:
-            self.known.clear()
-        new = [x for x in runs if x not in self.known]
+            self.known = {x: self.known[x] for x in runs if x in self.known}
+        known = self.known
+        new = [x for x in runs if x not in known]
         split = [self.pattern.findall(x) for x in new]
-        pieces = list({p for ps in split for p in ps})
-        ids = dict(zip(pieces, self.replay.encode([p.encode() for p in pieces]), strict=True))
+        pieces = [p for p in set(chain.from_iterable(split)) if p not in known]
+        known.update(zip(pieces, self.replay.encode([p.encode() for p in pieces]), strict=True))
         for x, ps in zip(new, split, strict=True):
-            self.known[x] = ids[ps[0]] if len(ps) == 1 else tuple(chain.from_iterable(map(ids.__getitem__, ps)))
+            if len(ps) > 1:
+                known[x] = tuple(chain.from_iterable(map(known.__getitem__, ps)))
 
     def block(self, texts: list[str]) -> list[list[str]]:
         """Runs of every text, all of them known afterwards."""
