@@ -27,8 +27,6 @@ from .wordvec import mix
 _SAFE = r"[!-~¡-ɏ]"
 _CUT = re.compile(rf"(?<={_SAFE})(?= {_SAFE})")
 
-SLICE = 1 << 16
-
 
 def read_ranks(path: str) -> dict[bytes, int]:
     """Ranks of a vocabulary file: lines of a base64 token and its rank."""
@@ -36,6 +34,11 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, filter(None, f.read().splitlines()))}
 
 
+def _distinct(x: np.ndarray) -> np.ndarray:
+    x = np.sort(x)
+    return x[np.concatenate(([True], x[1:] != x[:-1]))] if len(x) else x
+
+
 class MergeReplay:
     """Encoder of distinct byte strings by the merges that ``ranks`` imply (fewer than 2^24 of them).
 
@@ -88,7 +91,7 @@ class MergeReplay:
             todo, later = later[due], later[~due]
             while len(todo):
                 r = now[todo]
-                todo = np.unique(todo[(r >= 0) & (r < edge)])
+                todo = _distinct(todo[(r >= 0) & (r < edge)])
                 if not len(todo):
                     break
                 r, own = now[todo], piece[todo]
@@ -108,7 +111,7 @@ class MergeReplay:
                 sym[p], sym[q], now[q], after[p] = r, -1, -1, s
                 before[s] = p
                 o = before[p]  # it may have been merged in this step too
-                touched = np.unique(np.concatenate((p, o[o < n])))
+                touched = _distinct(np.concatenate((p, o[o < n])))
                 to = after[touched]
                 x = np.where(to < n, self.merged(sym[touched], sym[to]), -1)
                 now[touched] = x
@@ -147,25 +150,45 @@ class MergeReplay:
 
 
 class Encoder:
-    """Texts to ids; pieces met before, in any text of this task, are looked up."""
+    """Texts to ids; runs and pieces met before, in any text of this task, are looked up.
+
+    For each it keeps its ids as text and the bytes that they decode to.  Of two generations of
+    ``max_known`` / 2 entries the older one goes when the newer is full.
+    """
 
-    def __init__(self, ranks: dict[bytes, int], pattern: str, max_known: int = 500_000):
-        self.replay, self.pattern, self.max_known = MergeReplay(ranks), regex.compile(pattern), max_known
-        self.known: dict[str, tuple[int, ...]] = {}
+    def __init__(self, ranks: dict[bytes, int], pattern: str, max_known: int = 600_000):
+        self.replay, self.pattern, self.half = MergeReplay(ranks), regex.compile(pattern), max_known // 2
+        self.known: dict[str, tuple[str, bytes]] = {}
+        self.old: dict[str, tuple[str, bytes]] = {}
         self.text_of = {r: str(r) for r in self.replay.token}
 
     def learn(self, runs: set[str]) -> None:
         """Encode all unseen runs of the block in one replay of their unseen pieces."""
-        if len(self.known) > self.max_known:
-            self.known = {x: self.known[x] for x in runs if x in self.known}
-        known = self.known
-        new = [x for x in runs if x not in known]
-        split = [self.pattern.findall(x) for x in new]
-        pieces = [p for p in set(chain.from_iterable(split)) if p not in known]
-        known.update(zip(pieces, self.replay.encode([p.encode() for p in pieces]), strict=True))
+        if len(self.known) > self.half:
+            self.old, self.known = self.known, {}
+        known, old = self.known, self.old
+        new = []
+        for x in runs:
+            if x not in known:
+                if (v := old.get(x)) is not None:
+                    known[x] = v
+                else:
+                    new.append(x)
+        split = list(map(self.pattern.findall, new))
+        pieces = []
+        for p in set(chain.from_iterable(split)):
+            if p not in known:
+                if (v := old.get(p)) is not None:
+                    known[p] = v
+                else:
+                    pieces.append(p)
+        text, token = self.text_of.__getitem__, self.replay.token.__getitem__
+        for p, ids in zip(pieces, self.replay.encode([p.encode() for p in pieces]), strict=True):
+            known[p] = (" ".join(map(text, ids)), b"".join(map(token, ids)))
         for x, ps in zip(new, split, strict=True):
             if len(ps) > 1:
-                known[x] = tuple(chain.from_iterable(map(known.__getitem__, ps)))
+                shown, plain = zip(*map(known.__getitem__, ps), strict=True)
+                known[x] = (" ".join(shown), b"".join(plain))
 
     def block(self, texts: list[str]) -> list[list[str]]:
         """Runs of every text, all of them known afterwards."""
@@ -175,17 +198,14 @@ class Encoder:
 
     def digest(self, runs: list[str]) -> tuple[int, str, str]:
         """Number of ids, SHA-256 of the ids as text, SHA-256 of the bytes that the ids decode to."""
-        n, ids_sha, text_sha = 0, hashlib.sha256(), hashlib.sha256()
-        for at in range(0, len(runs), SLICE):
-            ids = list(chain.from_iterable(map(self.known.__getitem__, runs[at : at + SLICE])))
-            if ids:
-                ids_sha.update(((" " if n else "") + " ".join(map(self.text_of.__getitem__, ids))).encode())
-                text_sha.update(self.decode(ids))
-            n += len(ids)
-        return n, ids_sha.hexdigest(), text_sha.hexdigest()
+        if not runs:
+            return 0, hashlib.sha256().hexdigest(), hashlib.sha256().hexdigest()
+        shown, plain = zip(*map(self.known.__getitem__, runs), strict=True)
+        ids = " ".join(shown)
+        return ids.count(" ") + 1, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(b"".join(plain)).hexdigest()
 
     def ids(self, runs: list[str]) -> list[int]:
-        return list(chain.from_iterable(map(self.known.__getitem__, runs)))
+        return list(map(int, chain.from_iterable(self.known[x][0].split() for x in runs)))
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.replay.token.__getitem__, ids))
