@@ -79,7 +79,7 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int = CHUN
         yield batch.slice(start)
 
 
-def arrow_map(df: DataFrame, make: Callable, schema: str, text: str = "text", max_bytes: int = CHUNK_BYTES) -> DataFrame:
+def arrow_map(df: DataFrame, make: Callable, schema, text: str = "text", max_bytes: int = CHUNK_BYTES) -> DataFrame:
     """mapInArrow over bounded chunks; ``make()`` is called once a task and gives chunk -> batch or None."""
 
     def run(batches):

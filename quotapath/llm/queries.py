@@ -5,15 +5,27 @@ from __future__ import annotations
 from quotapath import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from . import bpe, ogg, simhash
+from . import bpe, decontaminate, html_extract, langid, lines, ogg, simhash, toxicity
 from .common import table
 
 
+def op1_toxicity(spark, sf_dir):
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op2_html_extract(spark, sf_dir):
+    return html_extract.main_text(table(spark, sf_dir, "pages"))
+
+
 def op3_simhash(spark, sf_dir):
     got = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return got.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op6_lines(spark, sf_dir):
+    return lines.drop_common_lines(table(spark, sf_dir, "documents"), min_docs=10, digest=True)
+
+
 def op7_ogg(spark, sf_dir):
     return ogg.read_ogg(ogg.to_ogg(table(spark, sf_dir, "documents")))
 
@@ -22,6 +34,31 @@ def op8_bpe(spark, sf_dir):
     return bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-QUERIES = {f.__name__: f for f in (op3_simhash, op7_ogg, op8_bpe)}
+def op9_decontaminate(spark, sf_dir):
+    return decontaminate.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op10_langid(spark, sf_dir):
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_html_extract, op3_simhash, op6_lines, op7_ogg, op8_bpe, op9_decontaminate, op10_langid)}
 
 ORACLE_SQL: dict[str, str] = {}
+
+ORACLE_SQL["op6_lines"] = r"""
+WITH docs AS (
+  SELECT row_number() OVER () AS rid, doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents
+), lines AS (
+  SELECT rid, doc_id, generate_subscripts(ls, 1) AS pos, unnest(ls) AS line FROM docs
+), keyed AS (
+  SELECT *, translate(trim(line, chr(9) || chr(10) || chr(11) || chr(12) || chr(13) || ' '), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS k FROM lines
+), common AS (
+  SELECT k FROM keyed WHERE k <> '' GROUP BY k HAVING count(DISTINCT rid) >= 10
+), marked AS (
+  SELECT keyed.*, common.k IS NOT NULL AS gone FROM keyed LEFT JOIN common USING (k)
+)
+SELECT doc_id, count(*) AS n_lines, count(*) FILTER (WHERE gone) AS n_dropped,
+       sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '')) AS kept_sha256
+FROM marked GROUP BY rid, doc_id
+"""
