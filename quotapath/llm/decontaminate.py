@@ -32,14 +32,24 @@ def normal(text: str | None) -> bytes:
     return b" ".join((text or "").encode().lower().split())
 
 
-def banded_distance(item: np.ndarray, region: np.ndarray, width: int) -> int:
+def _counted(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys in order, and how often each stands."""
+    keys = np.sort(keys)
+    head = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
+    return keys[head], np.diff(np.append(head, len(keys)))
+
+
+def banded_distance(item: np.ndarray, region: np.ndarray, width: int, most: int | None = None) -> int:
     """Fewest edits of ``item`` against a stretch of ``region``, within ``width`` diagonals from 0.
 
     ``region`` has len(item) + width - 1 bytes; the stretch may start and end on any diagonal.
+    Once it is sure to be over ``most``, any number over it may be returned.
     """
     k = np.arange(width)
     d = np.zeros(width, np.int64)
     for i, c in enumerate(item.tolist()):
+        if most is not None and not i & 7 and d.min() > most:
+            break
         step = d + (region[i : i + width] != c)
         step[:-1] = np.minimum(step[:-1], d[1:] + 1)
         d = np.minimum.accumulate(step - k) + k
@@ -65,6 +75,7 @@ class Items:
             grams.append(g)
             owner.append(np.full(len(g), n))
             pos.append(np.arange(len(g)))
+        self.own = grams
         if kept:
             grams, owner, pos = map(np.concatenate, (grams, owner, pos))
             order = np.argsort(grams, kind="stable")
@@ -101,9 +112,9 @@ class Items:
         none = np.zeros(0, np.int64)
         if not keys:
             return none, none
-        key, n = np.unique(np.concatenate(keys), return_counts=True)
+        key, n = _counted(np.concatenate(keys))
         # A band of double width has the grams of two neighbouring steps.
-        wide = np.unique(np.concatenate((key, key - 1)))
+        wide, _ = _counted(np.concatenate((key, key - 1)))
         total = np.zeros(len(wide), np.int64)
         total[np.searchsorted(wide, key)] += n
         total[np.searchsorted(wide, key - 1)] += n
@@ -137,7 +148,12 @@ class Items:
                 region = np.zeros(hi - lo, np.uint8)  # zeros: outside this text
                 s, t = max(a, lo), min(b, hi)
                 region[s - lo : t - lo] = raw[s:t]
-                d = 0 if item.tobytes() in region.tobytes() else banded_distance(item, region, width)
+                if item.tobytes() in region.tobytes():
+                    d = 0
+                elif np.isin(self.own[n], self.grams(region.tobytes())).sum() < self.least[n]:
+                    continue  # some of its q-grams were counted more than once
+                else:
+                    d = banded_distance(item, region, width, e)
                 if d <= e:
                     key = (row, self.ids[n])
                     best[key] = min(d, best.get(key, d))
