@@ -5,7 +5,7 @@ from __future__ import annotations
 from quotapath import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, html_extract, langid, lines, ogg, simhash, toxicity
+from . import bpe, decontaminate, html_extract, langid, lines, ogg, simhash, substring, toxicity
 from .common import table
 
 
@@ -22,6 +22,11 @@ def op3_simhash(spark, sf_dir):
     return got.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op5_substring(spark, sf_dir):
+    got = substring.remove_repeats(table(spark, sf_dir, "documents"), digest=True)
+    return got.select("doc_id", "n_words", "n_removed", "kept_sha256")
+
+
 def op6_lines(spark, sf_dir):
     return lines.drop_common_lines(table(spark, sf_dir, "documents"), min_docs=10, digest=True)
 
@@ -42,10 +47,32 @@ def op10_langid(spark, sf_dir):
     return langid.identify(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_html_extract, op3_simhash, op6_lines, op7_ogg, op8_bpe, op9_decontaminate, op10_langid)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_html_extract, op3_simhash, op5_substring, op6_lines, op7_ogg, op8_bpe, op9_decontaminate, op10_langid)}
 
 ORACLE_SQL: dict[str, str] = {}
 
+ORACLE_SQL["op5_substring"] = r"""
+WITH docs AS (
+  SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents
+), windows AS (
+  SELECT rid, doc_id, i, array_to_string(ws[i:i + 49], ' ') AS w
+  FROM (SELECT *, unnest(range(1, len(ws) - 48)) AS i FROM docs)
+), firsts AS (
+  SELECT w, min(doc_id) AS first_id FROM windows GROUP BY w
+), gone AS (
+  SELECT DISTINCT rid, i + o AS pos
+  FROM (SELECT rid, i, unnest(range(0, 50)) AS o FROM windows JOIN firsts USING (w) WHERE first_id < doc_id)
+), words AS (
+  SELECT rid, unnest(ws) AS word, generate_subscripts(ws, 1) AS pos FROM docs
+), kept AS (
+  SELECT words.rid, count(*) FILTER (WHERE gone.pos IS NOT NULL) AS n_removed,
+         string_agg(word, ' ' ORDER BY words.pos) FILTER (WHERE gone.pos IS NULL) AS kept
+  FROM words LEFT JOIN gone ON words.rid = gone.rid AND words.pos = gone.pos GROUP BY words.rid
+)
+SELECT doc_id, CAST(len(ws) AS BIGINT) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM docs LEFT JOIN kept USING (rid)
+"""
+
 ORACLE_SQL["op6_lines"] = r"""
 WITH docs AS (
   SELECT row_number() OVER () AS rid, doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents
