@@ -5,7 +5,7 @@ from __future__ import annotations
 from quotapath import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, html_extract, langid, lines, ogg, simhash, substring, toxicity
+from . import bpe, decontaminate, html_extract, langid, lines, ogg, simhash, substring, toxicity, warc
 from .common import table
 
 
@@ -22,6 +22,10 @@ def op3_simhash(spark, sf_dir):
     return got.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op4_warc(spark, sf_dir):
+    return warc.round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op5_substring(spark, sf_dir):
     got = substring.remove_repeats(table(spark, sf_dir, "documents"), digest=True)
     return got.select("doc_id", "n_words", "n_removed", "kept_sha256")
@@ -47,10 +51,24 @@ def op10_langid(spark, sf_dir):
     return langid.identify(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity, op2_html_extract, op3_simhash, op5_substring, op6_lines, op7_ogg, op8_bpe, op9_decontaminate, op10_langid)}
+QUERIES = {f.__name__: f for f in (op1_toxicity, op2_html_extract, op3_simhash, op4_warc, op5_substring, op6_lines, op7_ogg, op8_bpe, op9_decontaminate, op10_langid)}
 
 ORACLE_SQL: dict[str, str] = {}
 
+ORACLE_SQL["op4_warc"] = """
+WITH p AS (
+  SELECT page_id, encode(coalesce(html, '')) AS payload FROM pages
+), facts AS (
+  SELECT page_id, CAST(octet_length(payload) AS BIGINT) AS payload_bytes, lower(sha1(payload)) AS payload_digest FROM p
+), named AS (
+  SELECT *, CASE WHEN payload_bytes >= 1000 THEN max(page_id) OVER (PARTITION BY payload_digest, payload_bytes) END AS keeper FROM facts
+)
+SELECT page_id, payload_bytes, payload_digest,
+       CASE WHEN keeper IS DISTINCT FROM page_id AND keeper IS NOT NULL THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN keeper IS DISTINCT FROM page_id THEN keeper END AS refers_to
+FROM named
+"""
+
 ORACLE_SQL["op5_substring"] = r"""
 WITH docs AS (
   SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents
