@@ -249,6 +249,35 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
     return encoded.select(F.col("doc_id").cast("long").alias("doc_id"), "ids").mapInArrow(run, "doc_id long, bytes binary")
 
 
+def encode_checked(docs: DataFrame, path: str, pattern: str) -> DataFrame:
+    """``docs(doc_id, text)`` -> ``(doc_id, n_tokens, ids array<int>, decoded_sha256)``: ids, and what they decode to.
+
+    Null text: no ids.  A text that does not survive the round trip fails the job.
+    """
+    ranks = _ranks(docs.sparkSession, path)
+    names = ["doc_id", "n_tokens", "ids", "decoded_sha256"]
+
+    def make():
+        enc = Encoder(ranks.value, pattern)
+
+        def step(part):
+            texts = _texts(part.column("text"))
+            ids, sha = [], []
+            for t, runs in zip(texts, enc.block(texts), strict=True):
+                n, _, decoded = enc.digest(runs)
+                if decoded != hashlib.sha256(t.encode()).hexdigest():
+                    raise ValueError("a text does not survive encoding and decoding")
+                ids.append(np.fromstring(" ".join(enc.known[x][0] for x in runs), np.int32, sep=" ") if n else np.zeros(0, np.int32))
+                sha.append(decoded)
+            offs = np.cumsum([0, *map(len, ids)]).astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(offs), pa.array(np.concatenate(ids)))
+            return batch(names, [part.column("doc_id"), pa.array(np.diff(offs).astype(np.int64)), lists, pa.array(sha)])
+
+        return step
+
+    return arrow_map(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), make, "doc_id long, n_tokens long, ids array<int>, decoded_sha256 string")
+
+
 def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     """``docs(doc_id, text)`` -> ``(doc_id, n_tokens, ids_sha256, decoded_sha256)``: encode and decode each text.
 

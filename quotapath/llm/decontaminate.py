@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, batch, stage_table
+from .common import arrow_map, batch
 
 Q = 8
 #: Edits allowed, as a share of an item's length.
@@ -170,16 +170,10 @@ def leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_b
     stated query set: it goes to
     the executors in blocks of about ``block_bytes``, one pass over the documents each.
     """
-    spark = docs.sparkSession
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("item"))
-    total = items.agg(F.coalesce(F.sum(F.octet_length("item")), F.lit(0))).first()[0]
-    blocks = max(1, -(-total // block_bytes))
     names, schema = ["doc_id", "item_id", "edits", "item_bytes"], "doc_id long, item_id long, edits int, item_bytes int"
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     out = None
-    for k in range(blocks):
-        rows = [tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id", "item"), F.lit(blocks)) == k).collect()]
-        block = spark.sparkContext.broadcast(rows)
+    for block in _blocks(benchmark, block_bytes):
 
         def make(block=block):
             index = Items(block.value, budget)
@@ -199,7 +193,27 @@ def leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_b
     return out
 
 
-def drop_leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET) -> DataFrame:
-    """The documents without any benchmark item; all columns stay."""
-    bad = stage_table(leaks(docs, benchmark, budget).select(F.col("doc_id").alias("_leak")).distinct(), "leaks")
-    return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("_leak")), "left_anti")
+def _blocks(benchmark: DataFrame, block_bytes: int) -> list:
+    """The items as broadcasts of about ``block_bytes``, dealt by hash."""
+    spark = benchmark.sparkSession
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("item"))
+    total = items.agg(F.coalesce(F.sum(F.octet_length("item")), F.lit(0))).first()[0]
+    n = max(1, -(-total // block_bytes))
+    return [spark.sparkContext.broadcast([tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id", "item"), F.lit(n)) == k).collect()]) for k in range(n)]
+
+
+def drop_leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The documents without any benchmark item (as in ``leaks``); all columns stay, nothing is shuffled."""
+    for block in _blocks(benchmark, block_bytes):
+
+        def make(block=block):
+            index = Items(block.value, budget)
+
+            def step(part):
+                bad = {row for row, _, _ in index.found([normal(t) for t in part.column("text").to_pylist()])}
+                return part.filter(pa.array([row not in bad for row in range(part.num_rows)])) if bad else part
+
+            return step
+
+        docs = arrow_map(docs, make, docs.schema)
+    return docs

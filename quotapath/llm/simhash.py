@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, batch, stage_table
+from .common import arrow_map, batch, small_side, stage_table
 from .components import connected_components
 from .wordvec import text_bytes
 
@@ -291,7 +291,18 @@ def near_duplicates(docs: DataFrame, width: int = 3) -> DataFrame:
     return fps.join(named, "fp", "left").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, width: int = 3) -> DataFrame:
-    """The documents with the least doc_id of their component; all columns stay."""
-    kept = near_duplicates(docs, width).where("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, docs["doc_id"] == kept["_kept"], "left_semi")
+def keep_one(docs: DataFrame, width: int = 3, max_broadcast: int = 1_000_000) -> DataFrame:
+    """One document of each component, that of the least doc_id; all columns stay.
+
+    Of repeated rows of one doc_id one stays.  Rows without a doc_id stay, as none can be named.
+    """
+    found = near_duplicates(docs, width)
+    gone = stage_table(found.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct(), "near-duplicates")
+    gone, _ = small_side(gone, max_broadcast)
+    kept = docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+    again = stage_table(found.where("doc_id = component_id").groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again")), "repeated-ids")
+    if not again.take(1):
+        return kept
+    again, _ = small_side(again, max_broadcast)
+    match = kept["doc_id"] == again["_again"]
+    return kept.join(again, match, "left_anti").union(kept.join(again, match, "left_semi").dropDuplicates(["doc_id"]))
