@@ -79,9 +79,20 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int = CHUN
         yield batch.slice(start)
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Rows of whole texts cross to Python in small Arrow batches: a batch of the default 10,000 rows of
+    long texts is held several times over by the JVM and by each worker.  A runtime setting; a
+    session that asks for fewer keeps its own."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key)) > rows:
+        spark.conf.set(key, rows)
+
+
 def arrow_map(df: DataFrame, make: Callable, schema, text: str = "text", max_bytes: int = CHUNK_BYTES) -> DataFrame:
     """mapInArrow over bounded chunks; ``make()`` is called once a task and gives chunk -> batch or None."""
 
+    small_batches(df.sparkSession)
+
     def run(batches):
         step = make()
         for part in chunks(batches, text, max_bytes):
