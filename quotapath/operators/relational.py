@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -23,10 +23,11 @@ def interval_join(left: DataFrame, right: DataFrame, on: str, left_time: str, ri
     Rows meet in bins of that width, so a key's rows are compared with those of two bins only.
     """
     r = right.select(*(F.col(c).alias(f"{right_prefix}{c}") for c in right.columns))
-    bin_of: Column = lambda c: F.floor(F.unix_micros(c) / (seconds * 1_000_000))
+    micros = lambda c: F.unix_micros(c.cast("timestamp"))
+    bin_of = lambda c: F.floor(micros(c) / (seconds * 1_000_000))
     a = left.withColumn("_bin", bin_of(F.col(left_time)))
     b = r.withColumn("_at", bin_of(F.col(f"{right_prefix}{right_time}"))).withColumn("_bin", F.explode(F.array(F.col("_at"), F.col("_at") - 1)))
-    gap = F.unix_micros(F.col(f"{right_prefix}{right_time}")) - F.unix_micros(F.col(left_time))
+    gap = micros(F.col(f"{right_prefix}{right_time}")) - micros(F.col(left_time))
     return a.join(b, (F.col(on) == F.col(f"{right_prefix}{on}")) & (a["_bin"] == b["_bin"])).where(gap.between(0, seconds * 1_000_000)).drop("_bin", "_at")
 
 
@@ -40,5 +41,5 @@ def range_join(values: DataFrame, ranges: DataFrame, column: str, low: str, high
 def salted_join(big: DataFrame, small: DataFrame, on: str, salts: int = 8) -> DataFrame:
     """Equi-join with a hot key dealt out: the big side gets a salt, the small one a copy for each."""
     b = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)))
-    s = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).cast("long"))
+    s = small.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long"))))
     return b.join(s, [on, "_salt"]).drop("_salt")

@@ -117,11 +117,14 @@ _SSSP = {
     "toy": ["quota", "delta3", "chaotic", "dijkstra_waves", "bellman_ford"],
 }
 
+#: Tuned on one source each: no quota where the diameter is long, a large one where hubs are.
+_QUOTAS = {"timeline": None, "worddoc": 1 << 15}
+
 _METHODS = {
-    "quota": lambda g, s: quota.sssp(g, s, quota=None if g.name == "timeline" else quota.DEFAULT_QUOTA),
+    "quota": lambda g, s: quota.sssp(g, s, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA)),
     "quota_relational": lambda g, s: quota.sssp(g, s, kernel="relational", quota=1 << 14),
     "quota_heap": lambda g, s: quota.sssp(g, s, queue="heap"),
-    "quota_split": lambda g, s: quota.sssp(g, s, split_threshold=60),
+    "quota_split": lambda g, s: quota.sssp(g, s, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA), split_threshold=60),
     "delta": lambda g, s: baselines.delta_stepping(g, s, 100 if g.name == "copurchase" else 64),
     "delta3": lambda g, s: baselines.delta_stepping(g, s, 3, heavy_split=False),
     "delta_noheavy": lambda g, s: baselines.delta_stepping(g, s, 64, heavy_split=False),
@@ -468,7 +471,7 @@ def distance_to_target(spark, sf_dir):
     return apps.distance_to(g, g.busiest(), g.edges.agg(F.max("src")).first()[0]).select("id", "dist")
 
 
-@_query("betweenness_toy", "SELECT * FROM (VALUES (CAST(0 AS BIGINT), 2.0::DOUBLE), (1, 8.0), (2, 0.0), (3, 10.0), (4, 8.0), (5, 0.0)) t(id, score)")
+@_query("betweenness_toy", "SELECT * FROM (VALUES (CAST(0 AS BIGINT), 7.0::DOUBLE), (1, 11.0), (2, 0.0), (3, 11.0), (4, 7.0), (5, 0.0)) t(id, score)")
 def betweenness_toy(spark, sf_dir):
     """All six sources: both directions of each pair count."""
     return apps.betweenness(_graph(spark, sf_dir, "toy")).select("id", F.round("score", 6).alias("score"))

@@ -69,7 +69,7 @@ def followed(events: DataFrame, seconds: int, late: str | None = None) -> DataFr
     if late:
         a, b = a.withWatermark("t1", late), b.withWatermark("t2", late)
     near = (F.col("user_id") == F.col("u2")) & (F.col("t2") > F.col("t1")) & (F.col("t2") <= F.col("t1") + F.expr(f"INTERVAL {seconds} SECONDS"))
-    return a.join(b, near).select("src", "dst", ((F.unix_micros("t2") - F.unix_micros("t1")) / 1_000_000).cast("long").alias("w"))
+    return a.join(b, near).select("src", "dst", ((F.unix_micros(F.col("t2").cast("timestamp")) - F.unix_micros(F.col("t1").cast("timestamp"))) / 1_000_000).cast("long").alias("w"))
 
 
 def distinct_edges(edges: DataFrame, time: str, late: str) -> DataFrame:
