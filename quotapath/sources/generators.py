@@ -51,7 +51,7 @@ def star(spark: SparkSession, leaves: int, w: int = 1) -> DataFrame:
 def complete(spark: SparkSession, n: int) -> DataFrame:
     from ..functions.weights import uniform
 
-    a = spark.range(n).select(F.col("id").alias("src"), F.explode(F.sequence(F.lit(0), F.lit(n - 1))).cast("long").alias("dst"))
+    a = spark.range(n).select(F.col("id").alias("src"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("dst"))
     return a.where("src < dst").withColumn("w", uniform())
 
 
