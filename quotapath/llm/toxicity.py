@@ -33,7 +33,6 @@ CUTOFF = 6
 SILENT = 2.5
 #: Beginnings of a word, in bytes; a word counts for those that are shorter than itself.
 STEMS = (8, 7, 6, 5)
-SLOTS = 1 << 18
 DISCOUNT = 0.75
 STRETCH = 40
 CUT = 0.7
@@ -69,10 +68,6 @@ class Tokens:
         return mix((self._total[at + k] - self._total[at]) * down[at] + np.uint64(k))
 
 
-def slot_of(h: np.ndarray) -> np.ndarray:
-    return (h >> np.uint64(20)).astype(np.int64) & (SLOTS - 1)
-
-
 def evidence(p: np.ndarray) -> np.ndarray:
     """Log ratio of the toxic to the ordinary probability, less the silent part."""
     ratio = np.log(p[:, 1] / p[:, 0])
@@ -129,27 +124,33 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.curve[0] + self.features(col) @ self.curve[1:], -60, 60)))
 
 
-def _shared(docs: DataFrame) -> np.ndarray:
-    """Share of each unit slot among the words of all documents; SLOTS values whatever the input."""
+def _shared(docs: DataFrame, units: np.ndarray) -> np.ndarray:
+    """Share of each of the kept ``units`` among the words of all documents, counted exactly.
+
+    The units are known before the pass, so each task counts those alone, by hash.
+    """
+    distinct, place = np.unique(units, return_inverse=True)  # a word may be another's beginning
+    held = docs.sparkSession.sparkContext.broadcast(distinct)
 
     def run(batches):
         from .common import chunks
 
-        seen, words = np.zeros(SLOTS, np.int64), 0
+        known = HashTable(held.value)
+        seen, words = np.zeros(len(held.value), np.int64), 0
         for part in chunks(batches, "text"):
             t = Tokens(part.column("text"))
             words += len(t.word)
-            seen += np.bincount(slot_of(t.word), minlength=SLOTS)
-            for k in STEMS:
-                seen += np.bincount(slot_of(t.stems(np.flatnonzero(t.size > k), k)), minlength=SLOTS)
+            for k in (0, *STEMS):
+                at = known.find(t.stems(np.flatnonzero(t.size > k), k) if k else t.word)
+                seen += np.bincount(at[at >= 0], minlength=len(seen))
         at = np.flatnonzero(seen)
-        yield batch(["slot", "k"], [pa.array(np.append(at, -1).astype(np.int32)), pa.array(np.append(seen[at], words))])
+        yield batch(["unit", "k"], [pa.array(np.append(at, -1).astype(np.int32)), pa.array(np.append(seen[at], words))])
 
-    got = docs.select("text").mapInArrow(run, "slot int, k long").groupBy("slot").agg(F.sum("k").alias("k")).toArrow()
-    slot, k = got.column("slot").to_numpy(), got.column("k").to_numpy()
-    out = np.ones(SLOTS)
-    out[slot[slot >= 0]] += k[slot >= 0]
-    return out / max(1, k[slot < 0].sum())
+    got = docs.select("text").mapInArrow(run, "unit int, k long").groupBy("unit").agg(F.sum("k").alias("k")).toArrow()
+    unit, k = got.column("unit").to_numpy(), got.column("k").to_numpy()
+    out = np.ones(len(distinct))
+    out[unit[unit >= 0]] += k[unit >= 0]
+    return out[place] / max(1, k[unit < 0].sum())
 
 
 def _distinct_heads(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -263,7 +264,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = DOCS_PER_CLASS) ->
     kinds = np.maximum(np.array([float(x or 0) for x in by_word.agg(F.sum("k0"), F.sum("k1")).first()]), 1)
     u, k0, k1 = _columns(_frequent(units, "n", MAX_UNITS), "unit", "k0", "k1")
     u = u.view(np.uint64)
-    unit_p = _smoothed(np.stack((k0, k1), axis=1).astype(float), kinds, _shared(docs)[slot_of(u)][:, None])
+    unit_p = _smoothed(np.stack((k0, k1), axis=1).astype(float), kinds, _shared(docs, u)[:, None])
 
     by_context = pairs.groupBy(F.col("v").alias("x")).agg(F.sum("c0").alias("n0"), F.sum("c1").alias("n1"))
     known = _frequent(pairs.withColumn("n", F.col("c0") + F.col("c1")), "n", MAX_BIGRAMS).join(by_context, F.col("v") == F.col("x"))

@@ -72,3 +72,15 @@ def test_smoothing_keeps_mass():
     n = np.array([[3.0, 0.0], [1.0, 5.0], [0.0, 2.0]])
     p = toxicity._smoothed(n, n.sum(axis=0), np.full((3, 1), 1 / 3))
     assert np.allclose(p.sum(axis=0), 1) and (p > 0).all()
+
+
+def test_shared_counts_are_exact(spark):
+    """Units that differ are never counted together, however many there are."""
+    words = [f"w{i}x" for i in range(3000)]
+    df = spark.createDataFrame([(" ".join(words),), ("w1x w1x w2x longestword",), (None,), ("",)], "text string")
+    t = toxicity.Tokens(pa.array(["w1x w2x w3x absent"]))
+    stem = toxicity.Tokens(pa.array(["longestword"])).stems(np.array([0]), 6)
+    got = toxicity._shared(df.repartition(2), np.concatenate((t.word, stem)))
+    assert (got * 3004).round(6).tolist() == [4, 3, 2, 1, 2]
+    many = toxicity.Tokens(pa.array([" ".join(f"v{i}v" for i in range(300_000))])).word
+    assert (toxicity._shared(df, many) * 3004).round(6).max() == 1
