@@ -7,6 +7,7 @@ The lowest common ancestor gives the sharpest test; any other one is safe.
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -95,19 +96,34 @@ def by_lifting(graph: WeightedGraph, t: DataFrame) -> DataFrame:
     return e.join(at, "lca").where("dist_u + dist_v - 2 * dx < w").select("src", "dst", "w")
 
 
-def run(graph: WeightedGraph, source: int | None = None, *, method: str = "lifting", levels: int | None = None, rounds: int = 1, until_stable: bool = False, seed: int = 42, tree: DataFrame | None = None, base=None) -> PruneResult:
+def _all_sources(graph: WeightedGraph, seed: int):
+    """All vertices in the order of ``sample_sources``, drawn in growing lots."""
+    n, given = 64, 0
+    while True:
+        drawn = graph.sample_sources(n, seed)
+        yield from drawn[given:]
+        if len(drawn) < n:
+            return
+        n, given = 4 * n, n
+
+
+def run(graph: WeightedGraph, source: int | None = None, *, method: str = "lifting", levels: int | None = None, rounds: int = 1, until_stable: bool = False, quiet: int = 1, seed: int = 42, tree: DataFrame | None = None, base=None) -> PruneResult:
     """Remove useless edges found from a random (or the given) source; more rounds use other sources.
 
     ``method``: root, paths, descent (with ``levels``) or lifting; all but the first find the same.
-    ``until_stable``: rounds go on until one finds nothing.  Edges in parts that the source does not reach stay.
+    ``until_stable``: random sources, or the given one, are tried until ``quiet`` rounds in a row find
+    nothing (at most all vertices, each once).  Edges in parts that the source does not reach stay.
     """
     if graph.directed:
         raise ValueError("pruning walks edges both ways: the graph must be undirected")
     stages = Stages(graph.spark, "prune")
-    sources = [source] if source is not None else graph.sample_sources(rounds if not until_stable else 64, seed)
+    if until_stable:
+        sources = itertools.repeat(source) if source is not None else _all_sources(graph, seed)
+    else:
+        sources = [source] * rounds if source is not None else graph.sample_sources(rounds, seed)
     total = graph.undirected.count()
-    useless, stats = None, {"edges": total, "rounds": 0, "levels": 0, "found": []}
-    for s in sources if len(sources) > 1 else sources * (rounds if not until_stable else 1):
+    useless, idle, stats = graph.edges.select("src", "dst", "w").limit(0), 0, {"edges": total, "rounds": 0, "levels": 0, "found": []}
+    for s in sources:
         t = tree if tree is not None and not stats["rounds"] else trees.build(graph, s, base)
         if method == "descent":
             found, stats["levels"] = by_descent(graph, t, levels)
@@ -120,14 +136,15 @@ def run(graph: WeightedGraph, source: int | None = None, *, method: str = "lifti
         else:
             raise ValueError(f"unknown method {method}")
         found, seen = stages.write(found, "useless", {"n": F.count("*")})
-        useless = found if useless is None else useless.union(found)
+        useless = found if not stats["rounds"] else useless.union(found)
         stats["rounds"] += 1
         stats["found"].append(seen["n"])
         if seen["n"]:
             pair = found.select(F.col("src").alias("_a"), F.col("dst").alias("_b"))
             kept = graph.edges.withColumn("_a", F.least("src", "dst")).withColumn("_b", F.greatest("src", "dst")).join(pair, ["_a", "_b"], "left_anti")
             graph = graph.with_edges(stages.write(kept.select("src", "dst", "w"), "kept")[0])
-        elif until_stable:
+        idle = 0 if seen["n"] else idle + 1
+        if until_stable and idle >= quiet:
             break
     stats["useless"] = sum(stats["found"])
     stats["share"] = stats["useless"] / total if total else 0.0

@@ -356,9 +356,9 @@ for _name in ("custpart", "timeline"):
 
 @_query("prune_fixpoint_copurchase")
 def prune_fixpoint_copurchase(spark, sf_dir):
-    """Random sources, three rounds: found in each."""
+    """Random sources until three in a row find nothing: found in each round."""
     g = _graph(spark, sf_dir, "copurchase")
-    p = prune.run(g, rounds=3)
+    p = prune.run(g, until_stable=True, quiet=3)
     return spark.createDataFrame([(i + 1, n, p.stats["edges"]) for i, n in enumerate(p.stats["found"])], "round int, useless long, edges long")
 
 

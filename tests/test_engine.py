@@ -251,3 +251,10 @@ def test_work_falls_with_the_quota(spark):
     assert runs[0].relaxations <= runs[1].relaxations <= runs[2].relaxations
     assert runs[0].syncs > runs[1].syncs >= runs[2].syncs
     assert all(step["messages"] <= 4 * 4 * max(1, int(1.25 * 32 / 4)) for step in quota.sssp(g, s, quota=32, layout=plan).metrics.steps)
+
+
+def test_pruning_goes_on_past_quiet_sources(spark):
+    """Sources of a part without useless edges come first; the other part's edge is still found."""
+    g = WeightedGraph.from_edges(spark.createDataFrame([(0, 1, 1), (1, 2, 1), (0, 2, 9), (3, 4, 1), (4, 5, 1)], EDGES))
+    p = prune.run(g, until_stable=True, quiet=6)
+    assert [tuple(r) for r in p.useless.collect()] == [(0, 2, 9)] and p.stats["rounds"] == 6
