@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,19 +39,24 @@ def from_keys(graph: WeightedGraph, found: DataFrame, source: int) -> DataFrame:
     return Stages(graph.spark, "tree").write(rows.withColumn("parent", F.when(F.col("id") == source, F.lit(None)).otherwise(F.col("parent"))), "tree")[0]
 
 
-def from_dist(graph: WeightedGraph, dist: DataFrame, source: int, max_hops: int = 1 << 16) -> DataFrame:
-    """The same tree from known distances: breadth first over tight edges."""
+def from_dist(graph: WeightedGraph, dist: DataFrame, source: int, max_hops: int | None = None) -> DataFrame:
+    """The same tree from known distances: breadth first over tight edges, until a wave is empty.
+
+    With ``max_hops``, a tree that has so many hops or more raises.
+    """
     stages = Stages(graph.spark, "tight")
     d = dist.select("id", "dist")
     e = graph.edges.select("src", "dst", "w").join(d.withColumnsRenamed({"id": "src", "dist": "du"}), "src").join(d.withColumnsRenamed({"id": "dst", "dist": "dv"}), "dst")
     tight, _ = stages.write(e.where("dv = du + w").select("src", "dst"), "tight")
     found, _ = stages.write(d.where(F.col("id") == source).select("id", F.lit(0).alias("hops"), F.lit(None).cast("long").alias("parent")), "found")
-    for hop in range(1, max_hops):
+    for hop in itertools.count(1):
         last = found.where(F.col("hops") == hop - 1).select(F.col("id").alias("src"))
         new = tight.join(last, "src").groupBy(F.col("dst").alias("id")).agg(F.min("src").alias("parent")).join(found.select("id"), "id", "left_anti")
         new, seen = stages.write(new.select("id", F.lit(hop).alias("hops"), "parent"), "new", {"n": F.count("*")})
         if not seen["n"]:
             break
+        if max_hops is not None and hop >= max_hops:
+            raise RuntimeError(f"the tree has {max_hops} hops or more")
         found, _ = stages.write(found.union(new), "found", keep=2)
     return found.join(d, "id").select("id", "dist", "hops", "parent")
 

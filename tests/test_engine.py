@@ -258,3 +258,11 @@ def test_pruning_goes_on_past_quiet_sources(spark):
     g = WeightedGraph.from_edges(spark.createDataFrame([(0, 1, 1), (1, 2, 1), (0, 2, 9), (3, 4, 1), (4, 5, 1)], EDGES))
     p = prune.run(g, until_stable=True, quiet=6)
     assert [tuple(r) for r in p.useless.collect()] == [(0, 2, 9)] and p.stats["rounds"] == 6
+
+
+def test_tree_from_distances_is_whole_or_raises(spark):
+    g = WeightedGraph.from_edges(spark.createDataFrame([(i, i + 1, 1) for i in range(5)], EDGES))
+    d = spark.createDataFrame([(i, i) for i in range(6)], "id long, dist long")
+    assert trees.from_dist(g, d, 0).count() == 6
+    with pytest.raises(RuntimeError):
+        trees.from_dist(g, d, 0, max_hops=3)
