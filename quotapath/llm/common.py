@@ -8,7 +8,7 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 CHUNK_BYTES = 1 << 20
@@ -63,6 +63,11 @@ def small_side(df: DataFrame, max_rows: int) -> tuple[DataFrame, bool]:
     return (F.broadcast(df) if fits else df), fits
 
 
+def hashed_share(column: str, share) -> Column:
+    """Whether a row is in the share of rows whose id hash is least: the same rows at every partitioning, no sort."""
+    return F.shiftrightunsigned(F.xxhash64(column), 11).cast("double") < F.lit(float(1 << 53)) * share
+
+
 def chunks(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of the batches whose ``column`` holds about ``max_bytes`` at most (one row at least)."""
     for batch in batches:

@@ -1,37 +1,39 @@
 """Toxicity by two class-conditional Kneser-Ney bigram models.
 
-Both classes have their own bigram counts and continuation counts, and back off to shared
-ones: a pair of words to the word, a rare word to the longest beginning of it that is not rare,
-and any of these to its share among the words of all documents.  So an expression that neither
-class has met often says nothing, and an inflected one speaks for its stem.  A text's features
-are the length-normalised differences of its toxic and ordinary log-likelihoods, over the whole
-text and over its most toxic stretch; a logistic curve, fitted on labelled rows that the counts
-have not seen, turns them into a score.
+The words of a text are mapped to expressions: a word that the labelled rows tell apart by class, else
+the longest beginning of it that they do, else the one expression PLAIN.  Each class has an
+interpolated Kneser-Ney bigram model over expressions: absolute discounts, a context's freed mass as its
+backoff weight, continuation counts below, and below these the shares of the expressions among
+all words of all documents, which both classes share.  Inside PLAIN every word has its shared
+share, the same in both classes, so a rare word says nothing and an inflected one speaks for its
+stem.  A text's features are differences of its length-normalised toxic and ordinary log-likelihoods,
+over the whole text and over its most toxic stretch; a logistic curve, fitted on labelled rows that
+the counts have not seen with both classes weighing the same, turns them into a score.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, batch, stage_table
+from .common import arrow_map, batch, hashed_share, stage_table
 from .hashtable import HashTable
 from .langid import fold
 from .wordvec import LOWER, WORDISH, Words, mix, powers, text_bytes
 
-#: The classifier is fitted on at most this many labelled documents a class, those of least id hash.
+#: The classifier is fitted on about this many labelled documents a class (all, if there are fewer), chosen by id hash.
 DOCS_PER_CLASS = 6000
-#: Every fifth of them calibrates, the others are counted.
-PARTS = 5
-#: Bigrams and units (words and beginnings) that the model keeps, at most: the most frequent.
-MAX_BIGRAMS, MAX_UNITS = 1 << 19, 1 << 18
-#: An n-gram is kept if both classes together have met it so often.
+#: Every third of them calibrates, the others are counted.
+PARTS = 3
+#: Expressions and pairs of them that the model keeps, at most: the most frequent.
+MAX_UNITS, MAX_PAIRS = 1 << 18, 1 << 19
+#: Expressions are kept if both classes together have met them in so many contexts.
 CUTOFF = 6
-#: Log ratios within so many nats of 0 are no evidence (languages and topics differ between the classes by as much).
-SILENT = 2.5
-#: Beginnings of a word, in bytes; a word counts for those that are shorter than itself.
+#: ... if the classes' rates differ by so many standard errors, and by this factor.
+DEVIATION, FACTOR = 5.0, 3.0
+#: Beginnings of a word, in bytes; a word has those that are shorter than itself.
 STEMS = (8, 7, 6, 5)
 DISCOUNT = 0.75
 STRETCH = 40
@@ -52,11 +54,19 @@ class Tokens:
         self.word, self.first = w.hashes(), w.first
         self.before = np.empty_like(self.word)
         self.before[1:] = self.word[:-1]
-        self.before[self.first[:-1][np.diff(self.first) > 0]] = _BEGIN
+        self.before[self.heads()] = _BEGIN
         self._total = None
 
-    def pair(self) -> np.ndarray:
-        return mix(self.before * np.uint64(0x9E3779B97F4A7C15) + self.word)
+    def heads(self) -> np.ndarray:
+        """Places of the texts' first words."""
+        return self.first[:-1][np.diff(self.first) > 0]
+
+    def contexts(self) -> np.ndarray:
+        """Hashes of the words with the two before them."""
+        two = np.empty_like(self.before)
+        two[1:] = self.before[:-1]
+        two[self.heads()] = _BEGIN
+        return mix(mix(two * np.uint64(0x9E3779B97F4A7C15) + self.before) + self.word)
 
     def stems(self, which: np.ndarray, k: int) -> np.ndarray:
         """Hashes of the first ``k`` bytes of the words given (longer than k, all)."""
@@ -68,55 +78,103 @@ class Tokens:
         return mix((self._total[at + k] - self._total[at]) * down[at] + np.uint64(k))
 
 
-def evidence(p: np.ndarray) -> np.ndarray:
-    """Log ratio of the toxic to the ordinary probability, less the silent part."""
-    ratio = np.log(p[:, 1] / p[:, 0])
-    return np.sign(ratio) * np.maximum(np.abs(ratio) - SILENT, 0)
+class Lexicon:
+    """At most MAX_UNITS expressions; ``codes`` gives each word's, PLAIN (the last) if it has none."""
 
+    def __init__(self, units: np.ndarray):
+        self.units = HashTable(np.unique(units))
+        self.plain = len(self.units.keys)
+        #: Contexts are the expressions and the beginning of a text.
+        self.begin = self.plain + 1
+
+    def codes(self, t: Tokens) -> np.ndarray:
+        out = np.full(len(t.word), self.plain, np.int64)
+        left = np.arange(len(t.word))
+        for k in (0, *STEMS):
+            some = left[t.size[left] > k] if k else left
+            at = self.units.find(t.stems(some, k) if k else t.word[some])
+            out[some[at >= 0]] = at[at >= 0]
+            left = left[out[left] == self.plain]
+        return out
+
+    def contexts(self, t: Tokens, codes: np.ndarray) -> np.ndarray:
+        """The expression before each word."""
+        out = np.empty_like(codes)
+        out[1:] = codes[:-1]
+        out[t.heads()] = self.begin
+        return out
+
+
+def _smoothed(n: np.ndarray, total: np.ndarray, lower: np.ndarray) -> np.ndarray:
+    """Discounted shares of ``n`` in ``total``, by class; what the discounts free goes to ``lower``."""
+    kept = np.maximum(n - DISCOUNT, 0) / total
+    return kept + (1 - kept.sum(axis=0)) * lower
 
-class Model:
-    """Bounded arrays: at most MAX_BIGRAMS pairs and MAX_UNITS units."""
 
-    def __init__(self, units, unit_p, pairs, pair_p):
-        """unit_p: probability of each word or stem by class; pair_p: of each pair's second word after the first."""
-        self.units, self.unit_ratio = HashTable(units), evidence(unit_p)
-        self.pairs, self.pair_ratio = HashTable(pairs), evidence(pair_p)
+class KneserNey:
+    """One class: P(u | v) over the expressions u after contexts v, of which there is one more.
+
+    ``v, u, c``: the pairs that are kept and their counts; ``totals``: of each context, over all its pairs,
+    kept or not; ``below``: the smoothed shares of continuation counts.  What is discounted or
+    not kept goes to the level below, so every distribution sums to one.
+    """
+
+    def __init__(self, v, u, c, totals, below):
+        n = len(below)
+        part = np.maximum(c - DISCOUNT, 0) / np.maximum(totals, 1.0)[v]
+        #: Each context's backoff weight.
+        self.backoff = 1 - np.bincount(v, part, n + 1)
+        self.below = below
+        self.log_pair = np.log(part + self.backoff[v] * below[u])
+
+    def unseen(self, v, u) -> np.ndarray:
+        """log P(u | v) of pairs that are not kept."""
+        return np.log(self.backoff[v] * self.below[u])
+
+
+class Model:
+    """The lexicon, both classes' models over the same kept pairs, and the curve."""
+
+    def __init__(self, lexicon: Lexicon, v, u, counts, totals, kinds, shared):
+        """counts, totals, kinds: two columns, the ordinary class first; shared: of every expression."""
+        self.lexicon = lexicon
+        below = _smoothed(kinds, np.maximum(kinds.sum(axis=0), 1), shared[:, None])
+        key = v * (lexicon.plain + 1) + u
+        order = np.argsort(key)
+        self.key, v, u, counts = key[order], v[order], u[order], counts[order]
+        self.classes = [KneserNey(v, u, counts[:, k], totals[:, k], below[:, k]) for k in (0, 1)]
+        self.log_pair = np.stack([m.log_pair for m in self.classes], axis=1)
         self.curve = np.zeros(3)
 
-    def ratios(self, t: Tokens) -> np.ndarray:
-        """log P(word, toxic) - log P(word, ordinary) of every word, from the longest n-gram that is kept."""
-        out = np.zeros(len(t.word))
-        at = self.pairs.find(t.pair())
-        out[at >= 0] = self.pair_ratio[at[at >= 0]]
-        left = np.flatnonzero(at < 0)
-        for k in (0, *STEMS):
-            if k:
-                left = left[t.size[left] > k] if k == STEMS[0] else left
-                able = t.size[left] > k
-            else:
-                able = np.ones(len(left), bool)
-            some = left[able]
-            at = self.units.find(t.stems(some, k) if k else t.word[some])
-            out[some[at >= 0]] = self.unit_ratio[at[at >= 0]]
-            able[able] = at >= 0
-            left = left[~able]
+    def logs(self, t: Tokens) -> np.ndarray:
+        """(words, 2): log P(word | word before) in the ordinary and the toxic class, but for the share of a
+        word inside its expression, which is the same in both."""
+        u = self.lexicon.codes(t)
+        v = self.lexicon.contexts(t, u)
+        out = np.stack([m.unseen(v, u) for m in self.classes], axis=1)
+        if len(self.key):
+            key = v * (self.lexicon.plain + 1) + u
+            at = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
+            met = self.key[at] == key
+            out[met] = self.log_pair[at[met]]
         return out
 
     def features(self, col: pa.Array) -> np.ndarray:
+        """Toxic less ordinary log-likelihood a word: of each whole text, and of its most toxic STRETCH words."""
         t = Tokens(col)
         n = np.diff(t.first)
         out = np.zeros((len(n), 2))
         some = np.flatnonzero(n)
         if not len(some):
             return out
-        total = np.concatenate(([0.0], np.cumsum(self.ratios(t))))
+        logs = self.logs(t)
+        total = np.concatenate(([0.0], np.cumsum(logs[:, 1] - logs[:, 0])))
         out[some, 0] = (total[t.first[some + 1]] - total[t.first[some]]) / n[some]
-        # The best stretch of STRETCH words (the whole text if it is shorter).
         begins = np.arange(len(t.word))
         last = np.repeat(t.first[1:], n)
         ends = np.minimum(begins + STRETCH, last)
         whole = (begins + STRETCH <= last) | (begins == np.repeat(t.first[:-1], n))
-        mean = np.where(whole, (total[ends] - total[begins]) / (ends - begins), -np.inf)
+        mean = np.where(whole, (total[ends] - total[begins]) / STRETCH, -np.inf)
         out[some, 1] = np.maximum.reduceat(mean, t.first[some])
         return out
 
@@ -125,32 +183,28 @@ class Model:
 
 
 def _shared(docs: DataFrame, units: np.ndarray) -> np.ndarray:
-    """Share of each of the kept ``units`` among the words of all documents, counted exactly.
+    """Share of each of the ``units`` among the words of all documents, counted exactly, one added to each.
 
-    The units are known before the pass, so each task counts those alone, by hash.
+    A word counts for the longest of the units that it has.  The units are known before the pass,
+    so each task counts those alone, by hash.
     """
-    distinct, place = np.unique(units, return_inverse=True)  # a word may be another's beginning
-    held = docs.sparkSession.sparkContext.broadcast(distinct)
+    lexicon = Lexicon(units)
+    held = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches):
         from .common import chunks
 
-        known = HashTable(held.value)
-        seen, words = np.zeros(len(held.value), np.int64), 0
+        seen = np.zeros(lexicon_size, np.int64)
         for part in chunks(batches, "text"):
-            t = Tokens(part.column("text"))
-            words += len(t.word)
-            for k in (0, *STEMS):
-                at = known.find(t.stems(np.flatnonzero(t.size > k), k) if k else t.word)
-                seen += np.bincount(at[at >= 0], minlength=len(seen))
+            seen += np.bincount(held.value.codes(Tokens(part.column("text"))), minlength=lexicon_size)
         at = np.flatnonzero(seen)
-        yield batch(["unit", "k"], [pa.array(np.append(at, -1).astype(np.int32)), pa.array(np.append(seen[at], words))])
+        yield batch(["unit", "k"], [pa.array(at.astype(np.int32)), pa.array(seen[at])])
 
+    lexicon_size = lexicon.plain + 1
     got = docs.select("text").mapInArrow(run, "unit int, k long").groupBy("unit").agg(F.sum("k").alias("k")).toArrow()
-    unit, k = got.column("unit").to_numpy(), got.column("k").to_numpy()
-    out = np.ones(len(distinct))
-    out[unit[unit >= 0]] += k[unit >= 0]
-    return out[place] / max(1, k[unit < 0].sum())
+    out = np.zeros(lexicon_size)
+    out[got.column("unit").to_numpy()] = got.column("k").to_numpy()
+    return (out[lexicon.units.find(units)] + 1) / max(1.0, out.sum())
 
 
 def _distinct_heads(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -159,24 +213,30 @@ def _distinct_heads(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return order, np.flatnonzero(np.concatenate(([True], np.diff(h[order]) > 0)))
 
 
-def _bigrams(sample: DataFrame) -> DataFrame:
+def _by_class(h: np.ndarray, toxic: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(a place of each distinct h, its ordinary rows, its toxic ones)."""
+    order, head = _distinct_heads(h)
+    one = np.add.reduceat(toxic[order].astype(np.int64), head)
+    return order[head], np.diff(np.append(head, len(order))) - one, one
+
+
+def _words_met(sample: DataFrame) -> DataFrame:
+    """``(w, k0, k1)``: in how many different contexts (of two words before it) each class has a word."""
+
     def make():
         def step(part):
             t = Tokens(part.column("text"))
             if not len(t.word):
                 return None
-            toxic = np.repeat(part.column("toxic").to_numpy(), np.diff(t.first))
-            h = t.pair()
-            order, head = _distinct_heads(h)
-            one = np.add.reduceat(toxic[order].astype(np.int64), head)
-            n = np.diff(np.append(head, len(order)))
-            pick = order[head]
-            return batch(["h", "v", "w", "c0", "c1"], [pa.array(x.view(np.int64)) for x in (h[pick], t.before[pick], t.word[pick], n - one, one)])
+            h = t.contexts()
+            pick, c0, c1 = _by_class(h, np.repeat(part.column("toxic").to_numpy(), np.diff(t.first)))
+            return batch(["w", "h", "c0", "c1"], [pa.array(t.word[pick].view(np.int64)), pa.array(h[pick].view(np.int64)), pa.array(c0 > 0), pa.array(c1 > 0)])
 
         return step
 
-    got = arrow_map(sample.select("text", "toxic"), make, "h long, v long, w long, c0 long, c1 long")
-    return got.groupBy("h", "v", "w").agg(F.sum("c0").alias("c0"), F.sum("c1").alias("c1"))
+    met = arrow_map(sample.select("text", "toxic"), make, "w long, h long, c0 boolean, c1 boolean")
+    met = met.groupBy("w", "h").agg(F.max("c0").alias("c0"), F.max("c1").alias("c1"))
+    return met.groupBy("w").agg(F.sum(F.col("c0").cast("long")).alias("k0"), F.sum(F.col("c1").cast("long")).alias("k1"))
 
 
 def _stem_table(sample: DataFrame) -> DataFrame:
@@ -200,9 +260,26 @@ def _stem_table(sample: DataFrame) -> DataFrame:
     return arrow_map(sample.select("text"), make, "w long, unit long").distinct()
 
 
-def _frequent(df: DataFrame, size: str, most: int) -> DataFrame:
-    """The rows of ``size`` CUTOFF or more; if they are over ``most``, from the least size on that leaves so many."""
-    steps = df.where(F.col(size) >= CUTOFF).groupBy(F.least(F.col(size), F.lit(1000)).alias("s")).count().collect()
+def _lexicon(counted: DataFrame) -> Lexicon:
+    """Words and stems that the classes differ in: a two-sample test of their rates of distinct contexts.
+
+    Copies of a text bring no new contexts, so they make nothing significant.
+    """
+    by_word = stage_table(_words_met(counted), "toxic-words")
+    by_stem = _stem_table(counted).join(by_word, "w").groupBy("unit").agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1"))
+    n0, n1 = (float(x or 0) + 1 for x in by_word.agg(F.sum("k0"), F.sum("k1")).first())
+    r0, r1, n = F.col("k0") / n0, F.col("k1") / n1, F.col("k0") + F.col("k1")
+    error = F.sqrt(n / (n0 + n1) * (1 / n0 + 1 / n1))
+    # Half a context is added to both: a factor between counts of 0 and 1 is none.
+    ratio = ((F.col("k1") + 0.5) / n1) / ((F.col("k0") + 0.5) / n0)
+    units = by_word.withColumnRenamed("w", "unit").union(by_stem).groupBy("unit").agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1"))
+    told = units.withColumn("n", n).where((F.abs(r1 - r0) >= DEVIATION * error) & ((ratio >= FACTOR) | (ratio <= 1 / FACTOR)))
+    return Lexicon(frequent(told, "n", MAX_UNITS, CUTOFF).select("unit").toArrow().column("unit").to_numpy().view(np.uint64))
+
+
+def frequent(df: DataFrame, size: str, most: int, cutoff: int) -> DataFrame:
+    """The rows of ``size`` cutoff or more; if they are over ``most``, from the least size on that leaves so many."""
+    steps = df.where(F.col(size) >= cutoff).groupBy(F.least(F.col(size), F.lit(1000)).alias("s")).count().collect()
     kept, least = 0, 1 << 62
     for r in sorted(steps, key=lambda r: -r["s"]):
         if kept + r["count"] > most:
@@ -216,6 +293,48 @@ def _columns(df: DataFrame, *names: str) -> list[np.ndarray]:
     return [got.column(n).to_numpy() for n in names]
 
 
+def _expression_pairs(counted: DataFrame, lexicon: Lexicon) -> DataFrame:
+    """``(v, u, c0, c1)``: counts by class of the pairs of expressions."""
+    held = counted.sparkSession.sparkContext.broadcast(lexicon)
+
+    def make():
+        def step(part):
+            t = Tokens(part.column("text"))
+            if not len(t.word):
+                return None
+            u = held.value.codes(t)
+            v = held.value.contexts(t, u)
+            pick, c0, c1 = _by_class(v * (held.value.plain + 1) + u, np.repeat(part.column("toxic").to_numpy(), np.diff(t.first)))
+            return batch(["v", "u", "c0", "c1"], [pa.array(x) for x in (v[pick], u[pick], c0, c1)])
+
+        return step
+
+    return arrow_map(counted.select("text", "toxic"), make, "v long, u long, c0 long, c1 long").groupBy("v", "u").agg(F.sum("c0").alias("c0"), F.sum("c1").alias("c1"))
+
+
+def _expression_shares(docs: DataFrame, lexicon: Lexicon) -> np.ndarray:
+    """Shared shares of the expressions, PLAIN's the rest; they sum to one."""
+    own = _shared(docs, lexicon.units.keys)
+    out = np.append(own, max(1 - own.sum(), 1e-9))
+    return out / out.sum()
+
+
+def model_of(counted: DataFrame, docs: DataFrame) -> Model:
+    """The two class models of ``counted(text, toxic)`` over the shared counts of ``docs(text)``."""
+    lexicon = _lexicon(counted)
+    size = lexicon.plain + 1
+    pairs = stage_table(_expression_pairs(counted, lexicon), "toxic-pairs")
+    totals, kinds = np.zeros((size + 1, 2)), np.zeros((size, 2))
+    some = [F.sum(f"c{k}").alias(f"c{k}") for k in (0, 1)]
+    v, *c = _columns(pairs.groupBy("v").agg(*some), "v", "c0", "c1")
+    totals[v] = np.stack(c, axis=1)
+    some = [F.sum((F.col(f"c{k}") > 0).cast("long")).alias(f"c{k}") for k in (0, 1)]
+    u, *c = _columns(pairs.groupBy("u").agg(*some), "u", "c0", "c1")
+    kinds[u] = np.stack(c, axis=1)
+    v, u, c0, c1 = _columns(frequent(pairs.withColumn("n", F.col("c0") + F.col("c1")), "n", MAX_PAIRS, 1), "v", "u", "c0", "c1")
+    return Model(lexicon, v, u, np.stack((c0, c1), axis=1).astype(float), totals, kinds, _expression_shares(docs, lexicon))
+
+
 def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
     """Weights of a ridge logistic regression by Newton steps; intercept first."""
     scale = np.maximum(np.abs(x).max(axis=0), 1e-9)
@@ -233,13 +352,6 @@ def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
     return np.concatenate(([b[0]], b[1:] / scale))
 
 
-def _smoothed(n: np.ndarray, total: np.ndarray, lower: np.ndarray) -> np.ndarray:
-    """Discounted shares of ``n`` in ``total``, by class; what the discounts free goes to ``lower``."""
-    kept = np.maximum(n - DISCOUNT, 0) / total
-    freed = np.minimum(n, DISCOUNT).sum(axis=0) / total if total.ndim == 1 else None
-    return kept + (freed if freed is not None else DISCOUNT / total) * lower
-
-
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = DOCS_PER_CLASS) -> Model | None:
     """A model from ``docs(doc_id, text)`` and ``labels(doc_id, toxic)``; None unless both classes have rows.
 
@@ -248,31 +360,14 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = DOCS_PER_CLASS) ->
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     own = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("_id")).agg((F.max("toxic") > 0).cast("long").alias("toxic"))
-    order = Window.partitionBy("toxic").orderBy(F.xxhash64("_id"), "_id")
-    picked = stage_table(own.withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= per_class).drop("_n"), "toxic-rows")
+    own = stage_table(own, "toxic-labels")
     size = {r["toxic"]: r["count"] for r in own.groupBy("toxic").count().collect()}
     if len(size) < 2:
         return None
+    picked = own.where(hashed_share("_id", F.when(F.col("toxic") == 1, min(1.0, per_class / size[1])).otherwise(min(1.0, per_class / size[0]))))
     sample = docs.join(F.broadcast(picked), F.col("doc_id") == F.col("_id")).withColumn("test", F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(PARTS)) == 0)
-
-    counted = sample.where("not test")
-    pairs = stage_table(_bigrams(counted), "toxic-bigrams")
-    # Continuation counts: in how many different contexts of the class a word, or any word of a stem, stands.
-    by_word = stage_table(pairs.groupBy("w").agg(F.sum((F.col("c0") > 0).cast("long")).alias("k0"), F.sum((F.col("c1") > 0).cast("long")).alias("k1")), "toxic-words")
-    by_stem = _stem_table(counted).join(by_word, "w").groupBy("unit").agg(F.sum("k0").alias("k0"), F.sum("k1").alias("k1"))
-    units = by_word.select(F.col("w").alias("unit"), "k0", "k1").union(by_stem).withColumn("n", F.col("k0") + F.col("k1"))
-    kinds = np.maximum(np.array([float(x or 0) for x in by_word.agg(F.sum("k0"), F.sum("k1")).first()]), 1)
-    u, k0, k1 = _columns(_frequent(units, "n", MAX_UNITS), "unit", "k0", "k1")
-    u = u.view(np.uint64)
-    unit_p = _smoothed(np.stack((k0, k1), axis=1).astype(float), kinds, _shared(docs, u)[:, None])
-
-    by_context = pairs.groupBy(F.col("v").alias("x")).agg(F.sum("c0").alias("n0"), F.sum("c1").alias("n1"))
-    known = _frequent(pairs.withColumn("n", F.col("c0") + F.col("c1")), "n", MAX_BIGRAMS).join(by_context, F.col("v") == F.col("x"))
-    h, w, c0, c1, n0, n1 = _columns(known, "h", "w", "c0", "c1", "n0", "n1")
-    at = HashTable(u).find(w.view(np.uint64))
-    h, c, n, lower = h[at >= 0].view(np.uint64), np.stack((c0, c1), axis=1)[at >= 0].astype(float), np.maximum(np.stack((n0, n1), axis=1)[at >= 0], 1.0), unit_p[at[at >= 0]]
-    model = Model(u, unit_p, h, _smoothed(c, n, lower))
-
+    sample = stage_table(sample.select("text", "toxic", "test"), "toxic-sample")
+    model = model_of(sample.where("not test"), docs)
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def make():
@@ -283,10 +378,10 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = DOCS_PER_CLASS) ->
         return step
 
     y, f0, f1 = _columns(arrow_map(sample.where("test").select("text", "toxic"), make, "toxic long, f0 double, f1 double"), "toxic", "f0", "f1")
-    if len(y):
-        share = np.array([size[0] / max(1, (y == 0).sum()), size[1] / max(1, (y == 1).sum())])
-        weight = share[y]
-        model.curve = _logistic(np.column_stack((f0, f1)), y.astype(float), weight * len(y) / weight.sum())
+    if len(np.unique(y)) == 2:
+        # Both classes weigh the same: the score is the likelihood's answer, whatever share of the labels is toxic.
+        weight = 0.5 / np.array([(y == 0).sum(), (y == 1).sum()])[y]
+        model.curve = _logistic(np.column_stack((f0, f1)), y.astype(float), weight * len(y))
     return model
 
 
