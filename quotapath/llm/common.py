@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -12,18 +13,21 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 CHUNK_BYTES = 1 << 20
+BATCH_BYTES = 4 << 20
 
 
 def shared_root(spark: SparkSession) -> str:
     """Folder that driver and executors share: ``spark.checkpoint.dir``.
 
-    Only where the session has none (tests on one machine) a temporary folder is set.
+    Only where the session has none and all its tasks run in the driver (tests) a temporary folder is set.
     """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = held.get() if held.isDefined() else None
     if not root:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="quotapath-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -84,13 +88,15 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int = CHUN
         yield batch.slice(start)
 
 
-def small_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """Rows of whole texts cross to Python in small Arrow batches: a batch of the default 10,000 rows of
-    long texts is held several times over by the JVM and by each worker.  A runtime setting; a
-    session that asks for fewer keeps its own."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if int(spark.conf.get(key)) > rows:
-        spark.conf.set(key, rows)
+def small_batches(spark: SparkSession, size: int = BATCH_BYTES) -> None:
+    """Rows of whole texts cross to Python in Arrow batches of about ``size`` bytes (one row at least), however
+    long the texts are: a batch is held several times over by the JVM and by each worker.  The bound
+    is a runtime setting that Spark reads when a query runs; it changes how rows are sent, never which.
+    A session that asks for less keeps its own."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    own = re.fullmatch(r"(\d+)b?", spark.conf.get(key))
+    if own is None or int(own[1]) > size:
+        spark.conf.set(key, size)
 
 
 def arrow_map(df: DataFrame, make: Callable, schema, text: str = "text", max_bytes: int = CHUNK_BYTES) -> DataFrame:

@@ -1,8 +1,9 @@
 """A compressed FM-index over sequences of 64-bit symbols, searched for many queries in step.
 
 The index keeps the Burrows-Wheeler transform in a wavelet matrix (a wavelet tree whose levels
-are single packed bit vectors with a rank directory) and, for suffixes that share their first
-``width`` symbols, one value of their class.  Neither texts nor suffix array are kept.
+are single packed bit vectors with a rank directory), the common beginnings of neighbouring
+suffixes up to ``width`` symbols, a byte each, and one value for each class of suffixes that
+share ``width`` symbols.  Neither texts nor suffix array are kept.
 """
 
 from __future__ import annotations
@@ -40,37 +41,81 @@ class FMIndex:
         inner[ends] = False
         t[inner] = code + 1
         owner = np.repeat(np.arange(len(texts)), sizes + 1)
-        order, at_width = self._sort(t, width)
+        order, ranks = self._sort(t, width)
         last = t[order - 1]
         self.count = np.concatenate(([0], np.cumsum(np.bincount(t, minlength=len(self.symbols) + 1)))).astype(np.int64)
         self._wavelet(last)
-        # Classes of suffixes with equal first ``width`` symbols are runs of the order.
-        new = np.ones(n, bool)
-        new[1:] = at_width[order[1:]] != at_width[order[:-1]]
-        self.head = np.append(np.flatnonzero(new), n)
-        self.marks = Bits(new)
-        self.least = np.minimum.reduceat(np.asarray(values)[owner[order]], self.head[:-1]) if n else np.zeros(0, np.int64)
+        self.common = self._common(order, ranks, width)
+        self._heads: dict[int, np.ndarray] = {}
+        self.least = np.minimum.reduceat(np.asarray(values)[owner[order]], self.heads(width)[:-1]) if n else np.zeros(0, np.int64)
 
     @staticmethod
-    def _sort(t: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-        """Order of the rotations by more than ``width`` symbols, and their classes by exactly ``width``.
+    def _sort(t: np.ndarray, width: int) -> tuple[np.ndarray, list[np.ndarray]]:
+        """Order of the rotations by more than ``width`` symbols, and their ranks by 1, 2, 4 ... symbols.
 
-        Prefix doubling; two ranks of a power of two that overlap give any width between.
+        Prefix doubling, up to the last power of two that is not above ``width``.
         """
-        n, rank, depth = len(t), t, 1
-        at_width = None
-        order = np.argsort(t, kind="stable")
+        n, depth = len(t), 1
+        order, ranks = np.argsort(t, kind="stable"), [t.astype(np.int32)]
         while depth <= width:
-            if at_width is None and 2 * depth >= width:
-                key = rank * (n + 1) + np.roll(rank, -(width - depth))
-                at_width = np.unique(key, return_inverse=True)[1]
+            rank = ranks[-1].astype(np.int64)
             key = rank * (n + 1) + np.roll(rank, -depth)
             order = np.argsort(key, kind="stable")
             s = key[order]
-            rank = np.empty(n, np.int64)
-            rank[order] = np.cumsum(np.concatenate(([1], s[1:] != s[:-1]))) if n else s
             depth *= 2
-        return order, at_width if at_width is not None else rank
+            if depth <= width:
+                rank[order] = np.cumsum(np.concatenate(([1], s[1:] != s[:-1]))) if n else s
+                ranks.append(rank.astype(np.int32))
+        return order, ranks
+
+    @staticmethod
+    def _common(order: np.ndarray, ranks: list[np.ndarray], width: int) -> np.ndarray:
+        """Symbols that each suffix shares with the one before it in the order, ``width`` at most."""
+        n = len(order)
+        out = np.zeros(n, np.int64)
+        for k in range(len(ranks) - 1, -1, -1):
+            a, b = (order[1:] + out[1:]) % n, (order[:-1] + out[1:]) % n
+            out[1:] += (ranks[k][a] == ranks[k][b]) << k
+        return np.minimum(out, width).astype(np.uint8 if width < 256 else np.int32)
+
+    def heads(self, depth: int) -> np.ndarray:
+        """Where the classes of suffixes that share ``depth`` symbols begin; last, the end."""
+        if depth not in self._heads:
+            below = self.common < depth
+            if len(below):
+                below[0] = True
+            self._heads[depth] = np.append(np.flatnonzero(below), len(below)).astype(np.int32)
+        return self._heads[depth]
+
+    def _widen(self, lo: np.ndarray, hi: np.ndarray, depth: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The intervals of the patterns' first ``depth`` symbols."""
+        a, b = np.empty_like(lo), np.empty_like(hi)
+        for d in np.unique(depth).tolist():
+            own, h = np.flatnonzero(depth == d), self.heads(d)
+            a[own] = h[np.searchsorted(h, lo[own], "right") - 1]
+            b[own] = h[np.searchsorted(h, hi[own], "left")]
+        return a, b
+
+    def _shortened(self, code, lo, hi, held) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The longest beginnings of the patterns that ``code`` can be put before, so extended, and their lengths.
+
+        From an interval to the next wider one, which is that of the longer of the beginnings that
+        its two ends share with their neighbours outside.
+        """
+        a, b, length = np.zeros_like(lo), np.full_like(hi, len(self.common)), np.zeros_like(held)
+        left = np.flatnonzero((code > 0) & (held > 0))
+        lo, hi, held = lo.copy(), hi.copy(), held.copy()
+        edge = np.append(self.common, 0).astype(np.int64)
+        while len(left):
+            depth = np.minimum(np.maximum(edge[lo[left]] * (lo[left] > 0), edge[hi[left]]), held[left] - 1)
+            lo[left], hi[left] = self._widen(lo[left], hi[left], depth)
+            held[left] = depth
+            x, y = self.extend(code[left], lo[left], hi[left])
+            some = y > x
+            done = left[some]
+            a[done], b[done], length[done] = x[some], y[some], depth[some] + 1
+            left = left[~some & (depth > 0)]
+        return a, b, length
 
     def _wavelet(self, seq: np.ndarray) -> None:
         bits = max(1, int(len(self.symbols)).bit_length())
@@ -105,15 +150,6 @@ class FMIndex:
         none = code == 0
         return np.where(none, 0, lo), np.where(none, 0, hi)
 
-    def find(self, codes: np.ndarray) -> tuple[int, int]:
-        """Interval of one pattern."""
-        lo, hi = np.zeros(1, np.int64), np.array([self.head[-1]], np.int64)
-        for c in codes[::-1]:
-            lo, hi = self.extend(np.array([c]), lo, hi)
-            if hi[0] <= lo[0]:
-                return 0, 0
-        return int(lo[0]), int(hi[0])
-
     def matching_statistics(self, queries: list[np.ndarray]) -> list[tuple[np.ndarray, np.ndarray]]:
         """For each position of each query: the longest match that starts there, up to ``width``,
         and the least value of the texts that have it if it is of full width (else -1).
@@ -129,7 +165,7 @@ class FMIndex:
         for k, c in enumerate(codes):
             grid[k, longest - len(c) :] = c
         length, least = np.zeros_like(grid), np.full_like(grid, -1)
-        n = int(self.head[-1])
+        n = len(self.common)
         lo, hi, held = np.zeros(len(codes), np.int64), np.full(len(codes), n, np.int64), np.zeros(len(codes), np.int64)
         for step in range(longest):
             col = longest - 1 - step
@@ -137,21 +173,15 @@ class FMIndex:
             c = grid[:live, col]
             a, b = self.extend(c, lo[:live], hi[:live])
             grown = held[:live] + 1
-            for k in np.flatnonzero(b <= a).tolist():
-                # No text has so long a match: the longest shorter one, by bisection.
-                short, long, best = 0, int(grown[k]), (0, n)
-                while long - short > 1:
-                    mid = (short + long) // 2
-                    got = self.find(grid[k, col : col + mid])
-                    if got[1] > got[0]:
-                        short, best = mid, got
-                    else:
-                        long = mid
-                (a[k], b[k]), grown[k] = best, short
+            # No text has so long a match: go on from the longest shorter one.
+            none = np.flatnonzero(b <= a)
+            a[none], b[none], grown[none] = self._shortened(c[none], lo[none], hi[none], held[none])
             over = np.flatnonzero(grown >= self.width)
-            group = self.marks.rank(a[over] + 1) - 1
-            a[over], b[over], grown[over] = self.head[group], self.head[group + 1], self.width
-            least[over, col] = self.least[group]
+            if len(over):
+                heads = self.heads(self.width)
+                group = np.searchsorted(heads, a[over], "right") - 1
+                a[over], b[over], grown[over] = heads[group], heads[group + 1], self.width
+                least[over, col] = self.least[group]
             lo[:live], hi[:live], held[:live] = a, b, grown
             length[:live, col] = grown
         out: list = [None] * len(queries)

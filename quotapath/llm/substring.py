@@ -5,10 +5,12 @@ has an anchor, the least hash of its runs of ``ANCHOR`` words, so equal windows
 consecutive windows of one anchor form a segment.
 
 * An anchor in one document only is done with.
-* An anchor whose segments are all alike: all but the least document lose the whole segment.
-* Otherwise the distinct segments of the anchor go to one shard.  Its FM-index tells, for
-  each window of each segment, the least document that has it.  Documents that have a segment
-  in common share its answer, so no task holds more than the distinct segments of its anchors.
+* The distinct segments of any other anchor go to one shard.  Its FM-index holds those that a
+  later document could repeat; those of all documents but an anchor's first are streamed against it.
+  Matching statistics give the length of the longest match of each word on, and the windows
+  whose match has full width are reported as intervals, with the least document that has them.
+  Documents that have a segment in common share its answer, so no task holds more than
+  the distinct segments of its anchors, however many copies there are.
 * An anchor of more than ``CROWD`` distinct segments has its windows met by hash instead, with
   minima taken before the shuffle: no bound on a group is needed there.
 """
@@ -19,6 +21,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -31,7 +34,7 @@ ANCHOR = 16
 #: Distinct segments of one anchor that one index takes at most.
 CROWD = 20_000
 #: Words of segments that a shard's index takes before the next one is begun.
-SHARD_WORDS = 400_000
+SHARD_WORDS = 200_000
 #: Rows of narrow tables that are broadcast at most; beyond it they are joined by shuffle.
 MAX_BROADCAST = 1_000_000
 
@@ -96,9 +99,9 @@ def _segment_table(docs: DataFrame, width: int, anchor: int) -> DataFrame:
 
 
 def _fetch(docs: DataFrame, contents: DataFrame, width: int, max_broadcast: int) -> DataFrame:
-    """``(a, c, doc, words)``: the words, as hashes, of the segments of ``contents(a, c, doc, tk, begin, n)``."""
+    """``(a, c, doc, kept, asked, words)``: the words, as hashes, of the segments of ``contents``."""
     # Rows of one document come together; a document has no more segments than words.
-    wanted = contents.groupBy(F.col("doc").alias("_doc"), F.col("tk").alias("_tk")).agg(F.collect_list(F.struct("a", "c", "begin", "n")).alias("want"))
+    wanted = contents.groupBy(F.col("doc").alias("_doc"), F.col("tk").alias("_tk")).agg(F.collect_list(F.struct("a", "c", "begin", "n", "kept", "asked")).alias("want"))
     if contents.count() <= max_broadcast:
         wanted = F.broadcast(wanted)
     both = docs.join(wanted, (F.col("doc_id") == F.col("_doc")) & (F.col("tk") == F.col("_tk"))).select("doc_id", "text", "want")
@@ -107,59 +110,57 @@ def _fetch(docs: DataFrame, contents: DataFrame, width: int, max_broadcast: int)
         def step(part):
             w = _words(part.column("text"))
             h = w.hashes().view(np.int64)
-            a, c, doc, words = [], [], [], []
-            for row, (i, want) in enumerate(zip(part.column("doc_id").to_pylist(), part.column("want").to_pylist(), strict=True)):
-                for x in want:
-                    at = int(w.first[row]) + x["begin"]
-                    a.append(x["a"])
-                    c.append(x["c"])
-                    doc.append(i)
-                    words.append(h[at : at + x["n"] + width - 1])
-            flat = np.concatenate(words) if words else np.zeros(0, np.int64)
-            offs = np.cumsum([0, *map(len, words)])
-            lists = pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(flat))
-            return batch(["a", "c", "doc", "words"], [pa.array(a, pa.int64()), pa.array(c, pa.int64()), pa.array(doc, pa.int64()), lists])
+            want = part.column("want")
+            x = want.flatten()
+            row = np.repeat(np.arange(part.num_rows), pc.list_value_length(want).to_numpy(zero_copy_only=False))
+            n = x.field("n").to_numpy(zero_copy_only=False).astype(np.int64) + width - 1
+            offs = np.concatenate(([0], np.cumsum(n)))
+            at = np.repeat(w.first[row] + x.field("begin").to_numpy(zero_copy_only=False) - offs[:-1], n) + np.arange(offs[-1])
+            lists = pa.ListArray.from_arrays(pa.array(offs.astype(np.int32)), pa.array(h[at]))
+            return batch(["a", "c", "doc", "kept", "asked", "words"], [x.field("a"), x.field("c"), part.column("doc_id").take(pa.array(row)), x.field("kept"), x.field("asked"), lists])
 
         return step
 
-    return arrow_map(both, make, "a long, c long, doc long, words array<long>")
+    return arrow_map(both, make, "a long, c long, doc long, kept boolean, asked boolean, words array<long>")
 
 
 _RUNS = "array<struct<at:int,n:int,least:long>>"
 
 
-def runs_of(least: np.ndarray) -> list[dict]:
-    """Windows with the same least document, as runs."""
-    head = np.flatnonzero(np.concatenate(([True], least[1:] != least[:-1])))
+def runs_of(length: np.ndarray, least: np.ndarray, width: int) -> list[dict]:
+    """Intervals of windows whose match is of full width, by the least document that has them."""
+    whole = length >= width
+    head = np.flatnonzero(np.concatenate(([True], (least[1:] != least[:-1]) | (whole[1:] != whole[:-1])))) if len(least) else np.zeros(0, np.int64)
     n = np.diff(np.append(head, len(least)))
-    return [{"at": a, "n": k, "least": v} for a, k, v in zip(head.tolist(), n.tolist(), least[head].tolist(), strict=True)]
+    own = whole[head]
+    return [{"at": a, "n": k, "least": v} for a, k, v in zip(head[own].tolist(), n[own].tolist(), least[head[own]].tolist(), strict=True)]
 
 
 def _search(words: DataFrame, width: int, shard_words: int) -> DataFrame:
-    """``(a, c, runs)``: the least document of each window, by FM-indexes over whole anchors."""
+    """``(a, c, runs)``: the repeated windows of each segment, by FM-indexes over whole anchors."""
     kind = pa.list_(pa.struct([("at", pa.int32()), ("n", pa.int32()), ("least", pa.int64())]))
 
-    def solve(a, c, doc, texts):
-        index = FMIndex(texts, np.array(doc, np.int64), width)
-        found = [runs_of(least[: len(t) - width + 1]) for t, (_, least) in zip(texts, index.matching_statistics(texts), strict=True)]
-        return batch(["a", "c", "runs"], [pa.array(a, pa.int64()), pa.array(c, pa.int64()), pa.array(found, kind)])
+    def solve(rows):
+        index = FMIndex([r[5] for r in rows if r[3]], np.array([r[2] for r in rows if r[3]], np.int64), width)
+        asked = [r for r in rows if r[4]]
+        found = [runs_of(length, least, width) for length, least in index.matching_statistics([r[5] for r in asked])]
+        out = [(r[0], r[1], f) for r, f in zip(asked, found, strict=True) if f]
+        a, c, runs = zip(*out, strict=True) if out else ((), (), ())
+        return batch(["a", "c", "runs"], [pa.array(a, pa.int64()), pa.array(c, pa.int64()), pa.array(runs, kind)])
 
     def run(batches):
-        a, c, doc, texts, held = [], [], [], [], 0
+        rows, held = [], 0
         for part in batches:
             lists = part.column("words")
             flat, offs = lists.values.to_numpy().view(np.uint64), lists.offsets.to_numpy()
-            for k, (x, y, d) in enumerate(zip(part.column("a").to_pylist(), part.column("c").to_pylist(), part.column("doc").to_pylist(), strict=True)):
-                if held >= shard_words and x != a[-1]:
-                    yield solve(a, c, doc, texts)
-                    a, c, doc, texts, held = [], [], [], [], 0
-                a.append(x)
-                c.append(y)
-                doc.append(d)
-                texts.append(flat[offs[k] : offs[k + 1]].copy())
-                held += len(texts[-1])
-        if texts:
-            yield solve(a, c, doc, texts)
+            for k, r in enumerate(zip(*(part.column(x).to_pylist() for x in ("a", "c", "doc", "kept", "asked")), strict=True)):
+                if held >= shard_words and r[0] != rows[-1][0]:
+                    yield solve(rows)
+                    rows, held = [], 0
+                rows.append((*r, flat[offs[k] : offs[k + 1]].copy()))
+                held += len(rows[-1][5])
+        if rows:
+            yield solve(rows)
 
     return words.repartition("a").sortWithinPartitions("a").mapInArrow(run, f"a long, c long, runs {_RUNS}")
 
@@ -193,20 +194,18 @@ def _meet(words: DataFrame, width: int) -> DataFrame:
 def covered(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR, crowd: int = CROWD, shard_words: int = SHARD_WORDS, max_broadcast: int = MAX_BROADCAST) -> DataFrame:
     """``docs(doc_id, text, tk)`` -> ``(doc, tk, begin, end)``: word spans that repeated windows cover."""
     rows = stage_table(_segment_table(docs, width, anchor), "segments")
-    met = rows.groupBy("a").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi"), (F.min("c") < F.max("c")).alias("mixed")).where("lo < hi").drop("hi")
+    met = rows.groupBy("a").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo < hi")
     met, _ = small_side(stage_table(met, "anchors"), max_broadcast)
-    shared = rows.join(met, "a")
-    alike = shared.where("not mixed and lo < doc").select("doc", "tk", "begin", (F.col("begin") + F.col("n") + (width - 1)).alias("end"))
-
-    mixed = shared.where("mixed")
-    contents = stage_table(mixed.where("doc is not null").groupBy("a", "c").agg(F.min(F.struct("doc", "tk", "begin", "n")).alias("x")).select("a", "c", "x.*"), "contents")
-    words = stage_table(_fetch(docs, contents, width, max_broadcast), "segment-words")
-    crowded = words.groupBy("a").count().where(F.col("count") > crowd).select("a")
-    crowded, _ = small_side(stage_table(crowded, "crowded"), max_broadcast)
+    shared = rows.where("doc is not null").join(met, "a")
+    # What only the last document of an anchor has, no later one repeats; what only the first has, repeats nothing.
+    first = F.min(F.struct("doc", "tk", "begin", "n")).alias("x")
+    contents = shared.groupBy("a", "c").agg(first, F.max("doc").alias("last"), F.first("lo").alias("lo"), F.first("hi").alias("hi"))
+    contents = contents.select("a", "c", "x.*", (F.col("x.doc") < F.col("hi")).alias("kept"), (F.col("last") > F.col("lo")).alias("asked"))
+    words = stage_table(_fetch(docs, stage_table(contents, "contents"), width, max_broadcast), "segment-words")
+    crowded, _ = small_side(words.groupBy("a").count().where(F.col("count") > crowd).select("a"), max_broadcast)
     runs = _search(words.join(crowded, "a", "left_anti"), width, shard_words).union(_meet(words.join(crowded, "a", "left_semi"), width))
-    hit = mixed.join(stage_table(runs, "runs"), ["a", "c"]).withColumn("r", F.explode("runs")).where("r.least < doc")
-    some = hit.select("doc", "tk", (F.col("begin") + F.col("r.at")).alias("begin"), (F.col("begin") + F.col("r.at") + F.col("r.n") + (width - 1)).alias("end"))
-    return alike.union(some)
+    hit = shared.where("doc > lo").drop("lo", "hi").join(stage_table(runs, "runs"), ["a", "c"]).withColumn("r", F.explode("runs")).where("r.least < doc")
+    return hit.select("doc", "tk", (F.col("begin") + F.col("r.at")).alias("begin"), (F.col("begin") + F.col("r.at") + F.col("r.n") + (width - 1)).alias("end"))
 
 
 def _merged(spans: DataFrame) -> DataFrame:
