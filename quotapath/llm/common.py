@@ -72,6 +72,25 @@ def hashed_share(column: str, share) -> Column:
     return F.shiftrightunsigned(F.xxhash64(column), 11).cast("double") < F.lit(float(1 << 53)) * share
 
 
+def frequent(df: DataFrame, size: str, most: int, cutoff: int = 1, by: str | None = None) -> DataFrame:
+    """The rows of ``size`` cutoff or more; if they are over ``most`` (of a value of ``by``), those from the least
+    size on, in steps of a twelfth, that leave so many.  The driver sees one count a step."""
+    step = F.floor(8 * F.log2(F.col(size).cast("double"))).cast("int")
+    df = df.where(F.col(size) >= cutoff)
+    group = F.col(by) if by else F.lit(0)
+    steps = df.groupBy(group.alias("g"), step.alias("s")).count().collect()
+    least: dict = {}
+    kept: dict = {}
+    for r in sorted(steps, key=lambda r: -r["s"]):
+        kept[r["g"]] = kept.get(r["g"], 0) + r["count"]
+        if kept[r["g"]] <= most:
+            least[r["g"]] = r["s"]
+    some = F.lit(False)
+    for g, s in least.items():
+        some = some | ((group == g) & (step >= s))
+    return df.where(some)
+
+
 def chunks(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of the batches whose ``column`` holds about ``max_bytes`` at most (one row at least)."""
     for batch in batches:

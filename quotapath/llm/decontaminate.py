@@ -8,8 +8,6 @@ fewer shared q-grams is refuted; what is left is aligned within its band.
 
 from __future__ import annotations
 
-import itertools
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -125,13 +123,17 @@ class Items:
 
     def found(self, texts: list[bytes]) -> list[tuple[int, int, int]]:
         """(row, item id, edits) of every item in every text within the budget."""
-        best: dict[tuple[int, int], int] = {}
+        return [x[:3] for x in self.nearest(texts)]
+
+    def nearest(self, texts: list[bytes]) -> list[tuple[int, int, int, int]]:
+        """(row, item id, edits, bytes of the item's text): of the texts of one id the nearest, of these the shortest."""
+        best: dict[tuple[int, int], tuple[int, int]] = {}
         for row, t in enumerate(texts):
             for i, s in self.short:
                 if s in t:
-                    best[row, i] = 0
+                    best[row, i] = min((0, len(s)), best.get((row, i), (0, len(s))))
         if not self.ids:
-            return [(r, i, d) for (r, i), d in best.items()]
+            return [(r, i, *x) for (r, i), x in best.items()]
         joined = b"\n".join(texts) + b"\n"
         starts = np.cumsum([0, *(len(t) + 1 for t in texts)])
         raw = np.frombuffer(joined, np.uint8)
@@ -143,7 +145,7 @@ class Items:
                 a, b = int(starts[row]), int(starts[row + 1]) - 1
                 if a >= hi:
                     break
-                if best.get((row, self.ids[n])) == 0 or b <= lo or b - a < len(item) - e:
+                if best.get((row, self.ids[n]), (1, 0)) <= (0, len(item)) or b <= lo or b - a < len(item) - e:
                     continue
                 region = np.zeros(hi - lo, np.uint8)  # zeros: outside this text
                 s, t = max(a, lo), min(b, hi)
@@ -156,8 +158,8 @@ class Items:
                     d = banded_distance(item, region, width, e)
                 if d <= e:
                     key = (row, self.ids[n])
-                    best[key] = min(d, best.get(key, d))
-        return [(r, i, d) for (r, i), d in best.items()]
+                    best[key] = min((d, len(item)), best.get(key, (d, len(item))))
+        return [(r, i, *x) for (r, i), x in best.items()]
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:
@@ -166,7 +168,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_b
     One row for every document and item that occurs in it, case and white space aside, within
     ``budget`` edits a byte; items too short for the lemma are allowed fewer (8 bytes: none), and
     items under 8 bytes must occur as they are.  Null and empty items occur nowhere; items of one
-    id count as one, the nearest; repeated documents give repeated rows.  The benchmark is the
+    id count as one, the nearest, whatever the block size; repeated documents give repeated rows.  The benchmark is the
     stated query set: it goes to
     the executors in blocks of about ``block_bytes``, one pass over the documents each.
     """
@@ -177,14 +179,13 @@ def leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_b
 
         def make(block=block):
             index = Items(block.value, budget)
-            size = dict(itertools.chain(zip(index.ids, map(len, index.texts), strict=True), ((i, len(t)) for i, t in index.short)))
 
             def step(part):
-                got = index.found([normal(t) for t in part.column("text").to_pylist()])
+                got = index.nearest([normal(t) for t in part.column("text").to_pylist()])
                 if not got:
                     return None
-                row, item, edits = zip(*got, strict=True)
-                return batch(names, [part.column("doc_id").take(pa.array(row)), pa.array(item, pa.int64()), pa.array(edits, pa.int32()), pa.array([size[i] for i in item], pa.int32())])
+                row, item, edits, size = zip(*got, strict=True)
+                return batch(names, [part.column("doc_id").take(pa.array(row)), pa.array(item, pa.int64()), pa.array(edits, pa.int32()), pa.array(size, pa.int32())])
 
             return step
 
@@ -194,12 +195,12 @@ def leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_b
 
 
 def _blocks(benchmark: DataFrame, block_bytes: int) -> list:
-    """The items as broadcasts of about ``block_bytes``, dealt by hash."""
+    """The items as broadcasts of about ``block_bytes``, dealt by id, so that all texts of an id are in one."""
     spark = benchmark.sparkSession
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("item"))
     total = items.agg(F.coalesce(F.sum(F.octet_length("item")), F.lit(0))).first()[0]
     n = max(1, -(-total // block_bytes))
-    return [spark.sparkContext.broadcast([tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id", "item"), F.lit(n)) == k).collect()]) for k in range(n)]
+    return [spark.sparkContext.broadcast([tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == k).collect()]) for k in range(n)]
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, budget: float = BUDGET, block_bytes: int = BLOCK_BYTES) -> DataFrame:

@@ -11,14 +11,14 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, batch
+from .common import arrow_map, batch, frequent, hashed_share, stage_table
 from .hashtable import HashTable
 from .wordvec import mix, powers
 
-#: Training takes at most this many labelled documents a language, those of least id hash.
+#: Training takes about this many labelled documents a language (all, if there are fewer), chosen by id hash.
 DOCS_PER_LANGUAGE = 1500
 LONGEST = 5
 #: Known words, and known n-grams of each length, at most.
@@ -135,23 +135,22 @@ def _counts(docs: DataFrame, languages: list[str]) -> DataFrame:
 
 
 def fit(docs: DataFrame, per_language: int = DOCS_PER_LANGUAGE) -> Model:
-    """A model from ``docs(doc_id, text, lang)``: rows with a language, ``per_language`` at most of each.
+    """A model from ``docs(doc_id, text, lang)``: of the rows with a language, about ``per_language`` of each.
 
     The sample is that of least id hash, the same at every partitioning.  Its counts are
     summed on the executors; the driver gets the most frequent words and n-grams only.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang").where("lang is not null and text is not null")
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    picked = docs.select("doc_id", "lang").withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= per_language)
-    picked = picked.select(F.col("doc_id").alias("_id"), F.col("lang").alias("_lang")).distinct()
-    sample = docs.join(F.broadcast(picked), (F.col("doc_id") == F.col("_id")) & (F.col("lang") == F.col("_lang")), "left_semi")
-    languages = sorted(r[0] for r in picked.select("_lang").distinct().collect())
+    sizes = {r["lang"]: r["count"] for r in docs.groupBy("lang").count().collect()}
+    languages = sorted(sizes)
     if not languages:
         return Model([], {})
+    share = F.create_map(*(F.lit(x) for g, n in sizes.items() for x in (g, min(1.0, per_language / n))))
+    sample = docs.where(hashed_share("doc_id", share[F.col("lang")]))
     k = len(languages)
     counts = _counts(sample, languages).groupBy("n", "h").agg(F.sum("k").alias("all"), *(F.coalesce(F.sum(F.when(F.col("c") == i, F.col("k"))), F.lit(0)).alias(f"k{i}") for i in range(k))).where("all > 1")
-    rank = Window.partitionBy("n").orderBy(F.desc("all"), "h")
-    top = counts.withColumn("_r", F.row_number().over(rank)).where(F.col("_r") <= F.when(F.col("n") == 0, MAX_WORDS).otherwise(MAX_GRAMS)).drop("_r").toArrow()
+    counts = stage_table(counts, "language-counts")
+    top = frequent(counts.where("n = 0"), "all", MAX_WORDS).union(frequent(counts.where("n > 0"), "all", MAX_GRAMS, by="n")).toArrow()
     n, h = top.column("n").to_numpy(), top.column("h").to_numpy().view(np.uint64)
     c = np.stack([top.column(f"k{i}").to_numpy() for i in range(k)], axis=1).astype(np.float64)
     tables = {}

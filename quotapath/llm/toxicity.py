@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, batch, hashed_share, stage_table
+from .common import arrow_map, batch, frequent, hashed_share, stage_table
 from .hashtable import HashTable
 from .langid import fold
 from .wordvec import LOWER, WORDISH, Words, mix, powers, text_bytes
@@ -277,17 +277,6 @@ def _lexicon(counted: DataFrame) -> Lexicon:
     return Lexicon(frequent(told, "n", MAX_UNITS, CUTOFF).select("unit").toArrow().column("unit").to_numpy().view(np.uint64))
 
 
-def frequent(df: DataFrame, size: str, most: int, cutoff: int) -> DataFrame:
-    """The rows of ``size`` cutoff or more; if they are over ``most``, from the least size on that leaves so many."""
-    steps = df.where(F.col(size) >= cutoff).groupBy(F.least(F.col(size), F.lit(1000)).alias("s")).count().collect()
-    kept, least = 0, 1 << 62
-    for r in sorted(steps, key=lambda r: -r["s"]):
-        if kept + r["count"] > most:
-            break
-        kept, least = kept + r["count"], r["s"]
-    return df.where(F.col(size) >= least)
-
-
 def _columns(df: DataFrame, *names: str) -> list[np.ndarray]:
     got = df.select(*names).toArrow()
     return [got.column(n).to_numpy() for n in names]
@@ -331,7 +320,7 @@ def model_of(counted: DataFrame, docs: DataFrame) -> Model:
     some = [F.sum((F.col(f"c{k}") > 0).cast("long")).alias(f"c{k}") for k in (0, 1)]
     u, *c = _columns(pairs.groupBy("u").agg(*some), "u", "c0", "c1")
     kinds[u] = np.stack(c, axis=1)
-    v, u, c0, c1 = _columns(frequent(pairs.withColumn("n", F.col("c0") + F.col("c1")), "n", MAX_PAIRS, 1), "v", "u", "c0", "c1")
+    v, u, c0, c1 = _columns(frequent(pairs.withColumn("n", F.col("c0") + F.col("c1")), "n", MAX_PAIRS), "v", "u", "c0", "c1")
     return Model(lexicon, v, u, np.stack((c0, c1), axis=1).astype(float), totals, kinds, _expression_shares(docs, lexicon))
 
 

@@ -30,6 +30,8 @@ ARCHIVE_BYTES = 64 << 20
 #: Smaller payloads are always stored.
 LEAST_REVISIT = 1000
 MAX_BROADCAST = 1_000_000
+#: Captures that one task merges, about.
+RANGE_CAPTURES = 50_000
 #: Without a time column a capture's time is this, plus its page id in seconds.
 EPOCH = datetime.datetime(2020, 1, 1, tzinfo=datetime.timezone.utc)
 _OPEN_FILES = 16
@@ -217,6 +219,8 @@ def merge_runs(captures: DataFrame) -> DataFrame:
     """Capture runs -> one index: partitions are ranges of (key, time, page), each merged by a loser tree.
 
     The page id is part of the range, so a URL that has a third of all captures is dealt out too.
+    There are as many ranges as hold about RANGE_CAPTURES captures each, so what a task holds does
+    not grow with the input.
     """
 
     def run(batches):
@@ -242,7 +246,8 @@ def merge_runs(captures: DataFrame) -> DataFrame:
         if out:
             yield flush()
 
-    ranged = captures.repartitionByRange("key", "time", "page_id")
+    ranges = max(1, -(-captures.count() // RANGE_CAPTURES))
+    ranged = captures.repartitionByRange(ranges, "key", "time", "page_id")
     return ranged.select("run", "key", "time", "page_id", "archive", "offset", "length").mapInArrow(run, "key string, time timestamp, page_id long, archive string, offset long, length long")
 
 

@@ -94,3 +94,14 @@ def test_banded_distance():
         assert got >= distance(item, region)
         if width > 2 * len(item):
             assert got == distance(item, region)
+
+
+def test_texts_of_one_id_count_once(spark):
+    """The nearest one, and of these the shortest, whatever the size of the blocks."""
+    text = "The quick brown fox jumps over the lazy dog while seven wizards boxed quickly by the pond"
+    items = [(9, text + " at noon"), (9, text), (9, text.replace("lazy", "l4zy")), (8, "tiny"), (8, "tin"), (7, text.replace("quick", "quack"))] + [(i, f"other words of item {i} " * 3) for i in range(100, 130)]
+    docs = spark.createDataFrame([(1, f"so {text} at noon, a tiny one"), (1, text)], "doc_id long, text string")
+    benchmark = spark.createDataFrame(items, "item_id long, text string")
+    got = [rows(d.leaks(docs, benchmark, block_bytes=n)) for n in (1 << 20, 200, 50)]
+    assert got[0] == got[1] == got[2]
+    assert [r for r in got[0] if r[1] == 9] == [(1, 9, 0, len(text))] * 2 and [r for r in got[0] if r[1] == 8] == [(1, 8, 0, 3)]
