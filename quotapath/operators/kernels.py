@@ -67,137 +67,227 @@ class FifoQueue:
 QUEUES = {"bucket": BucketQueue, "heap": HeapQueue, "unordered": FifoQueue}
 
 
-class Adjacency:
-    """A part's edges by source, lightest first; ids are those of the graph."""
+#: A packed part: one row of arrays.  near: a target's place in the part's ids, or -1.
+PACKED = "part int, slot int, ids binary, first binary, dst binary, near binary, w binary, home binary"
+
+
+def pack(slots: list[int], value: np.dtype):
+    """(edges, owners) of one part -> its row of arrays: edges by source, lightest first."""
 
-    def __init__(self, t: pa.Table):
-        src, dst, w, home = (t.column(c).to_numpy() for c in ("src", "dst", "w", "dst_part"))
+    def kernel(key, edges: pa.Table, owners: pa.Table) -> pa.Table:
+        part = key[0].as_py()
+        src, dst, w, home = (edges.column(c).to_numpy() for c in ("src", "dst", "w", "dst_part"))
         order = np.lexsort((dst, w, src))
-        src = src[order]
-        ids, first = np.unique(src, return_index=True)
-        self.span = dict(zip(ids.tolist(), zip(first.tolist(), np.append(first[1:], len(src)).tolist(), strict=True), strict=True))
-        self.dst, self.w, self.home = dst[order].tolist(), w[order].tolist(), home[order].tolist()
+        src, dst, w, home = src[order], dst[order], w[order].astype(value), home[order]
+        ids = np.unique(np.concatenate((owners.column("id").to_numpy(), src)))
+        at = np.minimum(np.searchsorted(ids, dst), max(0, len(ids) - 1))
+        near = np.where(home == part, at, -1) if len(ids) else at
+        arrays = (ids.astype(np.int64), np.searchsorted(src, np.append(ids, np.iinfo(np.int64).max)).astype(np.int64), dst.astype(np.int64), near.astype(np.int32), w, home.astype(np.int32))
+        return pa.table([pa.array([part], pa.int32()), pa.array([slots[part]], pa.int32()), *(pa.array([x.tobytes()], pa.binary()) for x in arrays)], names=["part", "slot", "ids", "first", "dst", "near", "w", "home"])
+
+    return kernel
+
+
+class Adjacency:
+    """A packed part, read in place: only the edges that are used become Python numbers."""
+
+    def __init__(self, t: pa.Table, value: np.dtype):
+        read = lambda c, kind: np.frombuffer(t.column(c)[0].as_buffer(), kind)
+        self.part, self.ids, self.value = t.column("part")[0].as_py(), read("ids", np.int64), value
+        self.first, self.dst, self.near, self.w, self.home = (memoryview(read(c, k)) for c, k in (("first", np.int64), ("dst", np.int64), ("near", np.int32), ("w", value), ("home", np.int32)))
+        self.unreached = np.iinfo(np.int64).max if value == np.int64 else np.inf
+
+    def places(self, ids: np.ndarray) -> np.ndarray:
+        return np.searchsorted(self.ids, ids)
 
 
 class LocalPhase:
-    """One source's vertices on one part for one superstep."""
+    """One source's vertices on one part for one superstep; vertices go by their places in the part's ids."""
 
-    def __init__(self, part: int, adjacency: Adjacency, queue: str):
-        self.part, self.adj = part, adjacency
-        self.dist: dict = {}
+    def __init__(self, adjacency: Adjacency, queue: str):
+        self.adj = adjacency
+        self.dist = np.full(len(adjacency.ids), adjacency.unreached, adjacency.value)
         self.active: set = set()
         self.cursor: dict = {}
-        self.out: dict[int, dict] = {}
+        #: What leaves the part: homes, ids, candidates.
+        self.out: tuple[list, list, list] = ([], [], [])
         self.queue = QUEUES[queue]()
-        self.local = self.remote = self.used = 0
+        self.used = self.held = 0
         self.trace: list = []
 
-    def load(self, v, d, active, cursor):
-        self.dist[v] = d
-        if active:
-            self.active.add(v)
-            if cursor:
-                self.cursor[v] = cursor
-
-    def receive(self, v, cand):
-        """A candidate from elsewhere; a distance that drops makes a half-done vertex start again."""
-        if v not in self.dist or cand < self.dist[v]:
-            self.dist[v] = cand
-            self.active.add(v)
-            self.cursor.pop(v, None)
-
-    def buffer(self, target: int, v, cand):
-        held = self.out.setdefault(target, {})
-        if v not in held or cand < held[v]:
-            held[v] = cand
+    def load(self, active: np.ndarray, dist: np.ndarray, cursors: np.ndarray):
+        self.dist = dist.copy()
+        self.active = set(active.tolist())
+        self.cursor = dict(cursors.reshape(-1, 2).tolist())
+
+    def receive(self, ids: np.ndarray, cands: np.ndarray):
+        """Candidates from elsewhere; a distance that drops makes a half-done vertex start again."""
+        at = self.adj.places(ids)
+        lower = cands < self.dist[at]
+        at, cands = at[lower], cands[lower]
+        np.minimum.at(self.dist, at, cands)
+        self.active.update(at.tolist())
+        for v in self.cursor.keys() & set(at.tolist()) if self.cursor else ():
+            del self.cursor[v]
+
+    def buffer(self, home: int, ids: np.ndarray, cands: np.ndarray):
+        self.held += len(ids)
+        self.out[0].extend([home] * len(ids))
+        self.out[1].extend(ids.tolist())
+        self.out[2].extend(cands.tolist())
 
     def run(self, quota: float, trace: bool) -> None:
-        span, dst, w, home, dist, part = self.adj.span, self.adj.dst, self.adj.w, self.adj.home, self.dist, self.part
+        adj, dist, active, cursor = self.adj, memoryview(self.dist), self.active, self.cursor
+        first, dst, near, w, home = adj.first, adj.dst, adj.near, adj.w, adj.home
         push, pop = self.queue.push, self.queue.pop
-        halves = sorted(v for v in self.cursor if v in self.active)
-        for v in self.active:
-            if v not in self.cursor:
+        to, ids, cands = self.out
+        halves = deque(sorted(v for v in cursor if v in active))
+        for v in sorted(active):
+            if v not in cursor:
                 push(dist[v], v)
         while self.used < quota:
             if halves:  # what the last superstep left half done comes first
-                u = halves.pop(0)
+                u = halves.popleft()
                 d = dist[u]
             else:
                 got = pop()
                 if got is None:
                     break
                 d, u = got
-            if u not in self.active or dist[u] != d:
+            if u not in active or dist[u] != d:
                 continue
-            a, b = span.get(u, (0, 0))
-            at = a + self.cursor.get(u, 0)
+            a, b = first[u], first[u + 1]
+            at = a + cursor.get(u, 0)
             end = int(min(b, at + quota - self.used))
-            for k in range(at, end):
-                v, c = dst[k], d + w[k]
-                if home[k] != part:
-                    self.remote += 1
-                    self.buffer(home[k], v, c)
-                else:
-                    self.local += 1
-                    old = dist.get(v)
-                    if old is None or c < old:
-                        dist[v] = c
-                        self.active.add(v)
-                        self.cursor.pop(v, None)
-                        push(c, v)
+            k = at
+            for v, x in zip(near[at:end].tolist(), w[at:end].tolist(), strict=True):
+                c = d + x
+                if v < 0:
+                    to.append(home[k])
+                    ids.append(dst[k])
+                    cands.append(c)
+                elif c < dist[v]:
+                    dist[v] = c
+                    active.add(v)
+                    if cursor:
+                        cursor.pop(v, None)
+                    push(c, v)
+                k += 1
             self.used += end - at
             if trace and at == a:
                 self.trace.append((u, d, b - a))
             if end < b:
-                self.cursor[u] = end - a
+                cursor[u] = end - a
             else:
-                self.active.discard(u)
-                self.cursor.pop(u, None)
-
-
-def local_quota(parts: int, quota: int | None, queue: str, send_cap: float | None, trace: bool, value: pa.DataType):
+                active.discard(u)
+                cursor.pop(u, None)
+
+    @property
+    def remote(self) -> int:
+        """Edges used to other parts; what was held back from earlier supersteps is none."""
+        return len(self.out[0]) - self.held
+
+    def outbox(self) -> list[tuple[int, np.ndarray, np.ndarray]]:
+        """(home, ids, least candidates) for each part that gets something, nearest first."""
+        if not self.out[0]:
+            return []
+        home, ids, c = np.array(self.out[0], np.int32), np.array(self.out[1], np.int64), np.array(self.out[2], self.adj.value)
+        order = np.lexsort((c, ids, home))
+        home, ids, c = home[order], ids[order], c[order]
+        head = np.flatnonzero(np.concatenate(([True], (ids[1:] != ids[:-1]) | (home[1:] != home[:-1]))))
+        home, ids, c = home[head], ids[head], c[head]
+        order = np.lexsort((ids, c, home))
+        home, ids, c = home[order], ids[order], c[order]
+        cut = np.flatnonzero(np.concatenate(([True], home[1:] != home[:-1])))
+        return [(int(home[i]), ids[i:j], c[i:j]) for i, j in zip(cut.tolist(), [*cut[1:].tolist(), len(home)], strict=True)]
+
+
+def step_schema(kind: str) -> str:
+    """Rows of a superstep's table: a part's state, what it sends to or holds back for each other part, and
+    its counts, each one row of arrays.  n: active vertices, or messages; least: of their distances."""
+    return f"kind int, part int, slot int, source long, peer int, ids binary, dists binary, extra binary, n long, used long, local long, remote long, least {kind}, mark {kind}"
+
+
+def local_quota(slots: list[int], quota: int | None, queue: str, send_cap: float | None, trace: bool, value: np.dtype, target: int | None):
     """(state and inbox, adjacency) of one part -> its new state, messages, what it holds back, and statistics."""
+    parts = len(slots)
     limit = float("inf") if quota is None else quota
     cap = None if send_cap is None or quota is None else max(1, int(send_cap * quota / parts))
+    number = pa.int64() if value == np.int64 else pa.float64()
 
     def kernel(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        part = key[0].as_py()
-        adjacency = Adjacency(right)
+        adjacency = Adjacency(right, value)
+        part = adjacency.part
         phases: dict[int, LocalPhase] = {}
-        cols = [left.column(c).to_pylist() for c in ("kind", "source", "id", "dist", "active", "cursor", "peer")]
-        rows = sorted(zip(*cols, strict=True), key=lambda r: r[0])  # states before messages
-        for kind, source, v, d, active, cursor, peer in rows:
+        cols = [left.column(c).to_pylist() for c in ("kind", "source", "peer", "ids", "dists", "extra")]
+        for kind, source, peer, ids, dists, extra in sorted(zip(*cols, strict=True), key=lambda r: (r[0], r[1], r[2])):  # states before messages
             phase = phases.get(source)
             if phase is None:
-                phase = phases[source] = LocalPhase(part, adjacency, queue)
+                phase = phases[source] = LocalPhase(adjacency, queue)
+            dists = np.frombuffer(dists, value)
             if kind == STATE:
-                phase.load(v, d, active, cursor)
+                phase.load(np.frombuffer(ids, np.int32), dists, np.frombuffer(extra, np.int64))
             elif kind == MESSAGE:
-                phase.receive(v, d)
+                phase.receive(np.frombuffer(ids, np.int64), dists)
             else:
-                phase.buffer(peer, v, d)
+                phase.buffer(peer, np.frombuffer(ids, np.int64), dists)
         out: list[tuple] = []
+        none = b""
         for source in sorted(phases):
             p = phases[source]
             p.run(limit, trace)
-            queued = sent = 0
-            for target in sorted(p.out):
-                items = sorted((d, v) for v, d in p.out[target].items())
-                cut = len(items) if cap is None else cap
-                for d, v in items[:cut]:
-                    out.append((MESSAGE, target, source, v, d, False, 0, part, 0))
-                for d, v in items[cut:]:
-                    out.append((QUEUED, part, source, v, d, False, 0, target, 0))
-                sent += len(items[:cut])
-                queued += len(items[cut:])
-            for v, d in p.dist.items():
-                out.append((STATE, part, source, v, d, v in p.active, p.cursor.get(v, 0), -1, 0))
-            out.append((STATS, part, source, p.local, None, bool(p.active), sent, p.remote, p.used))
-            for n, (u, d, degree) in enumerate(p.trace):
-                out.append((TRACE, part, source, u, d, False, n, -1, degree))
-        kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), value, pa.bool_(), pa.int32(), pa.int32(), pa.int64()]
-        names = ["kind", "part", "source", "id", "dist", "active", "cursor", "peer", "used"]
+            sent = 0
+            for home, ids, c in p.outbox():
+                cut = len(ids) if cap is None else cap
+                sent += len(ids[:cut])
+                out.append((MESSAGE, home, slots[home], source, part, ids[:cut].tobytes(), c[:cut].tobytes(), none, len(ids[:cut]), 0, 0, 0, c[0], None))
+                if len(ids) > cut:
+                    out.append((QUEUED, part, slots[part], source, home, ids[cut:].tobytes(), c[cut:].tobytes(), none, len(ids) - cut, 0, 0, 0, c[cut], None))
+            active = np.array(sorted(p.active), np.int32)
+            least = p.dist[active].min() if len(active) else None
+            mark = None
+            if target is not None and len(adjacency.ids):
+                at = min(int(adjacency.places(np.array([target]))[0]), len(adjacency.ids) - 1)
+                mark = p.dist[at] if adjacency.ids[at] == target and p.dist[at] != adjacency.unreached else None
+            out.append((STATE, part, slots[part], source, -1, active.tobytes(), p.dist.tobytes(), np.array(sorted(p.cursor.items()), np.int64).tobytes(), len(active), 0, 0, 0, least, mark))
+            out.append((STATS, part, slots[part], source, -1, none, none, none, sent, p.used, p.used - p.remote, p.remote, None, None))
+            if p.trace:
+                u, d, degree = zip(*p.trace, strict=True)
+                out.append((TRACE, part, slots[part], source, -1, adjacency.ids[list(u)].tobytes(), np.array(d, value).tobytes(), np.array(degree, np.int64).tobytes(), len(u), 0, 0, 0, None, None))
+        kinds = [pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), number, number]
+        names = ["kind", "part", "slot", "source", "peer", "ids", "dists", "extra", "n", "used", "local", "remote", "least", "mark"]
         cols = zip(*out, strict=True) if out else [[]] * len(names)
         return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=names)
 
     return kernel
+
+
+def unpack(value: np.dtype):
+    """(states, adjacency) of one part -> (source, id, dist) of reached vertices."""
+    number = pa.int64() if value == np.int64 else pa.float64()
+
+    def kernel(key, left: pa.Table, right: pa.Table) -> pa.Table:
+        adjacency = Adjacency(right, value)
+        found = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, value))]
+        for source, dists in zip(left.column("source").to_pylist(), left.column("dists").to_pylist(), strict=True):
+            dist = np.frombuffer(dists, value)
+            at = np.flatnonzero(dist != adjacency.unreached)
+            found.append((np.full(len(at), source, np.int64), adjacency.ids[at], dist[at]))
+        source, ids, dist = (np.concatenate(c) for c in zip(*found, strict=True))
+        return pa.table([pa.array(source), pa.array(ids), pa.array(dist, number)], names=["source", "id", "dist"])
+
+    return kernel
+
+
+def unpack_trace(value: np.dtype):
+    """mapInArrow: trace rows -> one row a relaxed vertex, in order of ``seq``."""
+
+    def run(batches):
+        for part in batches:
+            rows = [part.column(c).to_pylist() for c in ("source", "part", "ids", "dists", "extra")]
+            for source, own, ids, dists, degree in zip(*rows, strict=True):
+                ids, dists, degree = np.frombuffer(ids, np.int64), np.frombuffer(dists, value), np.frombuffer(degree, np.int64)
+                n = len(ids)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, source, np.int64)), pa.array(np.full(n, own, np.int32)), pa.array(np.arange(n, dtype=np.int32)), pa.array(ids), pa.array(dists), pa.array(degree)], names=["source", "part", "seq", "id", "d_used", "degree"])
+
+    return run

@@ -14,12 +14,14 @@ from ..plans.stages import Stages, small
 
 @dataclass
 class Layout:
-    """``owners(id, part, degree)`` and ``edges(src, dst, w, part, dst_part)``; copies of hubs have negative ids."""
+    """``owners(id, part, degree)`` and ``edges(src, dst, w, part, dst_part)``; ``copies(id, copy, part)`` of hubs, if
+    they are split."""
 
     graph: WeightedGraph
     owners: DataFrame
     edges: DataFrame
     parts: int
+    copies: DataFrame | None = None
 
 
 def _hashed(graph: WeightedGraph, parts: int) -> DataFrame:
@@ -39,7 +41,8 @@ def split_hubs(graph: WeightedGraph, threshold: int, parts: int, owners: DataFra
     """Split vertices of more than ``threshold`` edges: ``parts`` copies share the edges, the vertex keeps
     one edge of weight 0 to each copy.  Gives the new graph and ``hubs(id, copy, part)``.
 
-    Copy k of a hub has the id -(rank of hub * parts + k + 1) and lives on part k.  ``affinity``
+    Copy k of a hub has the id least - (rank of hub * parts + k + 1), where least is the least id of
+    the graph or 0, so copies have ids that no vertex has; it lives on part k.  ``affinity``
     (with ``owners``): an edge goes to the copy on the part of its other end.
     """
     if graph.directed:
@@ -48,7 +51,10 @@ def split_hubs(graph: WeightedGraph, threshold: int, parts: int, owners: DataFra
     ranks = running(hubs.select("id", F.lit(1).cast("long").alias("_one")), ["id"], "_one", "_rank").select("id", (F.col("_rank") - 1).alias("_rank"))
     stages = Stages(graph.spark, "hubs")
     ranks = small(stages.write(ranks, "ranks")[0])
-    copy_id = lambda rank, k: -(rank * parts + k + 1)
+    least = min(0, graph.edges.agg(F.least(F.min("src"), F.min("dst"))).first()[0] or 0)
+    if least < -(1 << 62):
+        raise ValueError("ids below -2^62 leave no room for copies")
+    copy_id = lambda rank, k: F.lit(least) - (rank * parts + k + 1)
 
     e = graph.undirected
     if affinity and owners is not None:
@@ -70,7 +76,7 @@ def split_hubs(graph: WeightedGraph, threshold: int, parts: int, owners: DataFra
     copies = ranks.select("id", "_rank", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part")).select("id", copy_id(F.col("_rank"), F.col("part")).cast("long").alias("copy"), "part")
     star = copies.select(F.col("id").alias("src"), F.col("copy").alias("dst"), F.lit(0).cast(graph.edges.schema["w"].dataType).alias("w"))
     new = WeightedGraph.from_edges(moved.union(star), validate=False, vertices=graph.vertices, name=graph.name)
-    return new.stored(stages), copies
+    return new.stored(stages), stages.write(copies, "copies")[0]
 
 
 def build(graph: WeightedGraph, parts: int, strategy: str = "permuted", split_threshold: int | None = None, affinity: bool = False, seed: int = 42) -> Layout:
@@ -95,7 +101,7 @@ def build(graph: WeightedGraph, parts: int, strategy: str = "permuted", split_th
     a = owners.select(F.col("id").alias("src"), "part")
     b = owners.select(F.col("id").alias("dst"), F.col("part").alias("dst_part"))
     edges = graph.edges.join(a, "src").join(b, "dst").select("src", "dst", "w", "part", "dst_part")
-    return Layout(graph, owners, stages.write(edges, "edges")[0], parts)
+    return Layout(graph, owners, stages.write(edges, "edges")[0], parts, copies)
 
 
 def boundary(layout: Layout) -> DataFrame:

@@ -5,7 +5,8 @@ from __future__ import annotations
 
 import time
 
-import pyarrow as pa
+import numpy as np
+from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
 from ..graph import WeightedGraph
@@ -13,11 +14,18 @@ from ..plans import superstep
 from ..plans.stages import Stages
 from ..plans.superstep import RunMetrics, SsspResult
 from . import layout as layouts
-from .kernels import MESSAGE, QUEUED, STATE, STATS, TRACE, local_quota
+from .kernels import MESSAGE, PACKED, QUEUED, STATE, STATS, TRACE, local_quota, pack, step_schema, unpack, unpack_trace
 
 DEFAULT_QUOTA = 1 << 12
 
 
+def _slots(spark: SparkSession, parts: int) -> list[int]:
+    """A key for each part that hash partitioning into ``parts`` sends to a partition of its own."""
+    keys = spark.range(64 * parts).select(F.col("id").cast("int").alias("slot")).groupBy(F.pmod(F.hash("slot"), F.lit(parts)).alias("p")).agg(F.min("slot").alias("slot"))
+    found = {r["p"]: r["slot"] for r in keys.collect()}
+    return [found.get(k, 64 * parts + k) for k in range(parts)]
+
+
 def sssp(
     graph: WeightedGraph,
     source: int | list[int],
@@ -53,58 +61,64 @@ def sssp(
     began = time.time()
     layout = layout or layouts.build(graph, parts, strategy, split_threshold)
     stages = Stages(graph.spark, "quota")
-    kind = graph.edges.schema["w"].dataType.simpleString()
-    value = pa.int64() if kind in ("bigint", "int", "smallint", "tinyint") else pa.float64()
-    kind = "bigint" if value == pa.int64() else "double"
-    schema = f"kind int, part int, source long, id long, dist {kind}, active boolean, cursor int, peer int, used long"
-
+    whole = graph.edges.schema["w"].dataType.simpleString() in ("bigint", "int", "smallint", "tinyint")
+    kind, value = ("bigint", np.dtype(np.int64)) if whole else ("double", np.dtype(np.float64))
     starts = layout.owners.where(F.col("id").isin(sources)).select("part", "id").collect()
     if {r["id"] for r in starts} != set(sources):
         raise ValueError("a source is not in the graph")
-    rows = [(STATE, r["part"], s, s, 0 if kind == "bigint" else 0.0, True, 0, -1, 0) for s in sources for r in starts if r["id"] == s]
-    now = graph.spark.createDataFrame(rows, schema)
-    edges = layout.edges.select("part", "src", "dst", F.col("w").cast(kind).alias("w"), "dst_part").repartition(parts, "part").persist()
-    run = local_quota(parts, quota, queue, send_cap, trace, value)
-    count = lambda k, c=None: F.coalesce(F.sum(F.when(F.col("kind") == k, F.lit(1) if c is None else F.col(c).cast("long"))), F.lit(0))
+    slots = _slots(graph.spark, parts)
+    home = {r["id"]: r["part"] for r in starts}
+    first = [(MESSAGE, home[s], slots[home[s]], s, -1, np.array([s]).tobytes(), np.zeros(1, value).tobytes(), b"", 1, 0, 0, 0, 0 if whole else 0.0, None) for s in sources]
+    schema = step_schema(kind)
+    now = graph.spark.createDataFrame(first, schema)
+    # Packed once; from then on a superstep reads a part as one row of arrays, without sorting or converting edges.
+    edges = layout.edges.select(F.col("part").alias("part"), "src", "dst", F.col("w").cast(kind).alias("w"), "dst_part")
+    owners = layout.owners.select(F.col("part").alias("_part"), F.col("id").alias("id"))
+    packed = edges.groupBy("part").cogroup(owners.groupBy("_part")).applyInArrow(pack(slots, value), PACKED)
+    packed = stages.write(packed, "packed")[0].repartition(parts, "slot").persist()
+    run = local_quota(slots, quota, queue, send_cap, trace, value, target)
+    # An explicit number of partitions: small supersteps must not be put into one task.
+    by_part = lambda df: df.repartition(parts, "slot").groupBy("slot").cogroup(packed.groupBy("slot"))
+    total = lambda k, c: F.coalesce(F.sum(F.when(F.col("kind") == k, F.col(c))), F.lit(0))
     watch = {
-        "relaxations": count(STATS, "used"),
-        "local": count(STATS, "id"),
-        "remote": count(STATS, "peer"),
-        "messages": count(MESSAGE),
-        "queued": count(QUEUED),
-        "active": count(STATE, "active"),
-        "least": F.min(F.when(F.col("active") & (F.col("kind") == STATE) | F.col("kind").isin(MESSAGE, QUEUED), F.col("dist"))),
+        "relaxations": total(STATS, "used"),
+        "local": total(STATS, "local"),
+        "remote": total(STATS, "remote"),
+        "messages": total(MESSAGE, "n"),
+        "queued": total(QUEUED, "n"),
+        "active": total(STATE, "n"),
+        "least": F.min("least"),
+        "mark": F.max("mark"),
         "busiest": F.max(F.when(F.col("kind") == STATS, F.col("used"))),
     }
-    out, traces, stats = RunMetrics(), [], []
+    out, traces, stats, inboxes = RunMetrics(), [], [], []
     try:
         while max_supersteps is None or out.syncs < max_supersteps:
-            inbox = now.where(F.col("kind").isin(STATE, MESSAGE, QUEUED))
-            step = inbox.groupBy("part").cogroup(edges.groupBy("part")).applyInArrow(run, schema)
+            step = by_part(now.where(F.col("kind").isin(STATE, MESSAGE, QUEUED))).applyInArrow(run, schema)
             now, seen = stages.write(step, "superstep", watch, keep=0 if trace else 3)
             out.syncs += 1
             out.relaxations += seen["relaxations"]
             out.steps.append(seen)
             if trace:
-                traces.append(now.where(F.col("kind") == TRACE).select(F.lit(out.syncs - 1).alias("superstep"), "source", "part", F.col("cursor").alias("seq"), "id", F.col("dist").alias("d_used"), F.col("used").alias("degree")))
-                stats.append(now.where(F.col("kind") == STATS).select(F.lit(out.syncs - 1).alias("superstep"), "part", F.col("used").alias("relaxations"), F.col("id").alias("local"), F.col("peer").alias("remote"), F.col("cursor").alias("sent")))
+                rows = now.where(F.col("kind") == TRACE).mapInArrow(unpack_trace(value), f"source long, part int, seq int, id long, d_used {kind}, degree long")
+                traces.append(rows.select(F.lit(out.syncs - 1).alias("superstep"), "source", "part", "seq", "id", "d_used", "degree"))
+                stats.append(now.where(F.col("kind") == STATS).select(F.lit(out.syncs - 1).alias("superstep"), "part", F.col("used").alias("relaxations"), "local", "remote", F.col("n").alias("sent")))
+                inboxes.append(now.where(F.col("kind") == MESSAGE).groupBy("part").agg(F.sum("n").alias("received")).select(F.lit(out.syncs - 1).alias("superstep"), "part", "received"))
             if not seen["active"] and not seen["messages"] and not seen["queued"]:
                 break
             if max_dist is not None and seen["least"] > max_dist:
                 break
-            if target is not None:
-                at = now.where((F.col("kind") == STATE) & (F.col("id") == target)).agg(F.max("dist")).first()[0]
-                if at is not None and seen["least"] >= at:
-                    break
+            if target is not None and seen["mark"] is not None and seen["least"] >= seen["mark"]:
+                break
+        dist, _ = stages.write(by_part(now.where(F.col("kind") == STATE)).applyInArrow(unpack(value), f"source long, id long, dist {kind}"), "dist")
     finally:
-        edges.unpersist()
-    for name, found in (("trace", traces), ("part_stats", stats)):
+        packed.unpersist()
+    for name, found in (("trace", traces), ("part_stats", stats), ("received", inboxes)):
         for one in found[1:]:
             found[0] = found[0].union(one)
         setattr(out, name, found[0] if found else None)
-    dist = now.where(F.col("kind") == STATE)
-    if split_threshold is not None or layout.graph is not graph:
-        dist = dist.where("id >= 0")  # copies of hubs have the distance of their vertex
+    if layout.copies is not None:  # copies of hubs have the distance of their vertex
+        dist = dist.join(layouts.small(layout.copies.select(F.col("copy").alias("id"))), "id", "left_anti")
     if max_dist is not None:
         dist = dist.where(F.col("dist") <= max_dist)
     out.seconds = time.time() - began

@@ -19,7 +19,8 @@ from .stages import Stages
 
 @dataclass
 class RunMetrics:
-    """relaxations: edges used at the sender; syncs: exchanges; steps: what each superstep saw."""
+    """relaxations: edges used at the sender; skipped: edges that a pull test found needless without a
+    relaxation; syncs: exchanges; steps: what each superstep saw."""
 
     relaxations: int = 0
     syncs: int = 0
@@ -27,6 +28,8 @@ class RunMetrics:
     steps: list[dict] = field(default_factory=list)
     trace: DataFrame | None = None
     part_stats: DataFrame | None = None
+    received: DataFrame | None = None
+    skipped: int = 0
 
 
 @dataclass
