@@ -9,7 +9,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Kinds of rows that go in and out of a local phase.
-STATE, MESSAGE, STATS, QUEUED, TRACE = range(5)
+STATE, MESSAGE, STATS, QUEUED, TRACE, KNOWN = range(6)
 
 
 class BucketQueue:
@@ -209,7 +209,7 @@ def step_schema(kind: str) -> str:
 
 
 def local_quota(slots: list[int], quota: int | None, queue: str, send_cap: float | None, trace: bool, value: np.dtype, target: int | None):
-    """(state and inbox, adjacency) of one part -> its new state, messages, what it holds back, and statistics."""
+    """(state, or distances known from before, and inbox; adjacency) of one part -> its new state, messages, what it holds back, and statistics."""
     parts = len(slots)
     limit = float("inf") if quota is None else quota
     cap = None if send_cap is None or quota is None else max(1, int(send_cap * quota / parts))
@@ -220,13 +220,15 @@ def local_quota(slots: list[int], quota: int | None, queue: str, send_cap: float
         part = adjacency.part
         phases: dict[int, LocalPhase] = {}
         cols = [left.column(c).to_pylist() for c in ("kind", "source", "peer", "ids", "dists", "extra")]
-        for kind, source, peer, ids, dists, extra in sorted(zip(*cols, strict=True), key=lambda r: (r[0], r[1], r[2])):  # states before messages
+        for kind, source, peer, ids, dists, extra in sorted(zip(*cols, strict=True), key=lambda r: (r[0] not in (STATE, KNOWN), r[0], r[1], r[2])):  # states before messages
             phase = phases.get(source)
             if phase is None:
                 phase = phases[source] = LocalPhase(adjacency, queue)
             dists = np.frombuffer(dists, value)
             if kind == STATE:
                 phase.load(np.frombuffer(ids, np.int32), dists, np.frombuffer(extra, np.int64))
+            elif kind == KNOWN:
+                phase.dist[adjacency.places(np.frombuffer(ids, np.int64))] = dists
             elif kind == MESSAGE:
                 phase.receive(np.frombuffer(ids, np.int64), dists)
             else:
@@ -262,6 +264,24 @@ def local_quota(slots: list[int], quota: int | None, queue: str, send_cap: float
     return kernel
 
 
+def pack_state(slots: list[int], source: int, value: np.dtype):
+    """(id, dist, active) rows of one part -> what is known of it, and its active vertices as messages."""
+
+    def kernel(key: tuple[pa.Scalar, ...], t: pa.Table) -> pa.Table:
+        part, active = t.column("part")[0].as_py(), t.column("active").to_numpy(zero_copy_only=False)
+        ids, dist = t.column("id").to_numpy(), t.column("dist").to_numpy().astype(value)
+        rows = [(kind, ids[some].tobytes(), dist[some].tobytes(), int(some.sum()) * (kind == MESSAGE)) for kind, some in ((KNOWN, ~active), (MESSAGE, active)) if some.any()]
+        kind, i, d, n = zip(*rows, strict=True)
+        fixed = {"part": part, "slot": slots[part], "source": source, "peer": -1, "extra": b"", "used": 0, "local": 0, "remote": 0, "least": None, "mark": None}
+        own = {"kind": kind, "ids": i, "dists": d, "n": n}
+        number = pa.int64() if value == np.int64 else pa.float64()
+        kinds = {"ids": pa.binary(), "dists": pa.binary(), "extra": pa.binary(), "least": number, "mark": number, **dict.fromkeys(("kind", "part", "slot", "peer"), pa.int32())}
+        names = ["kind", "part", "slot", "source", "peer", "ids", "dists", "extra", "n", "used", "local", "remote", "least", "mark"]
+        return pa.table([pa.array(own[c] if c in own else [fixed[c]] * len(rows), kinds.get(c, pa.int64())) for c in names], names=names)
+
+    return kernel
+
+
 def unpack(value: np.dtype):
     """(states, adjacency) of one part -> (source, id, dist) of reached vertices."""
     number = pa.int64() if value == np.int64 else pa.float64()

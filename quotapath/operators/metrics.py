@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.ids import running
 from ..graph import WeightedGraph
 from ..plans.superstep import SsspResult
 from . import repair
@@ -16,14 +17,19 @@ def minimum_work(graph: WeightedGraph, dist: DataFrame) -> int:
     return dist.select("id").join(graph.degrees, "id").agg(F.coalesce(F.sum("degree"), F.lit(0))).first()[0]
 
 
-def overhead(result: SsspResult, sources: int = 1) -> float:
+def work(result: SsspResult) -> int:
+    """Edges relaxed, and edges that a pull test looked at and skipped: both are looked at once for it."""
+    return result.metrics.relaxations + result.metrics.skipped
+
+
+def overhead(result: SsspResult) -> float:
     """(R - R_min) / R_min."""
     least = minimum_work(result.graph, result.dist)
-    return (result.metrics.relaxations - least) / least if least else 0.0
+    return (work(result) - least) / least if least else 0.0
 
 
 def excess(result: SsspResult) -> int:
-    return result.metrics.relaxations - minimum_work(result.graph, result.dist)
+    return work(result) - minimum_work(result.graph, result.dist)
 
 
 def degree_distance(graph: WeightedGraph, dist: DataFrame, bin_width: int = 1) -> DataFrame:
@@ -41,11 +47,11 @@ def distribution_shape(y: DataFrame) -> DataFrame:
 
 def cumulative(values: DataFrame, column: str) -> DataFrame:
     """``(x, n, share)``: how many values are x or less."""
-    counts = values.where(F.col(column).isNotNull()).groupBy(F.col(column).cast("long").alias("x")).agg(F.count("*").alias("k"))
-    # One row for each distinct weight: bounded by the weights' range.
-    w = Window.orderBy("x").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    every = Window.partitionBy()
-    return counts.select("x", F.sum("k").over(w).alias("n"), (F.sum("k").over(w) / F.sum("k").over(every)).alias("share"))
+    kind = "double" if values.schema[column].dataType.simpleString().startswith(("double", "float", "decimal")) else "long"
+    counts = values.where(F.col(column).isNotNull()).groupBy(F.col(column).cast(kind).alias("x")).agg(F.count("*").alias("k"))
+    summed = running(counts, ["x"], "k", "n")
+    total = summed.agg(F.max("n")).first()[0] or 1
+    return summed.select("x", "n", (F.col("n") / F.lit(total)).alias("share"))
 
 
 def che(graph: WeightedGraph, tree: DataFrame) -> DataFrame:
@@ -85,14 +91,19 @@ def culprits(trace: DataFrame, tree: DataFrame) -> DataFrame:
     under way) but was not relaxed with it before.  ``in_flight``: it got it in the same superstep or later.
 
     A vertex is relaxed with its final distance once; path vertices that were so before the relaxation
-    are done, the first other one is the culprit.
+    are done, the first other one is the culprit.  Before: in an earlier superstep, or earlier (``seq``) in the same
+    one on the same part.  Passes over heavy edges are at final distances only: they are left out.
     """
+    if "kind" in trace.columns:
+        trace = trace.where("kind <> 'heavy'")
     early = premature(trace, tree)
-    done = trace.join(tree.select("id", F.col("dist").alias("d_final")), "id").where("d_used = d_final").groupBy(F.col("id").alias("on")).agg(F.min("superstep").alias("done_at"))
+    at = F.min(F.struct("superstep", "part", "seq"))
+    done = trace.join(tree.select("id", F.col("dist").alias("d_final")), "id").where("d_used = d_final").groupBy(F.col("id").alias("on")).agg(at.alias("at"))
+    done = done.select("on", F.col("at.superstep").alias("done_at"), F.col("at.part").alias("done_part"), F.col("at.seq").alias("done_seq"))
     way = trees.paths(tree)
-    steps = early.join(way, "id").select("superstep", "id", "d_used", "degree", F.posexplode("path").alias("place", "on"))
-    late = steps.join(done, "on", "left").where("done_at is null or done_at >= superstep")
-    first = late.groupBy("superstep", "id", "d_used").agg(F.min(F.struct("place", "on", "done_at")).alias("c"), F.max("degree").alias("degree"))
+    steps = early.join(way, "id").select("superstep", "part", "seq", "id", "d_used", "degree", F.posexplode("path").alias("place", "on"))
+    late = steps.join(done, "on", "left").where("done_at is null or done_at > superstep or (done_at = superstep and not (done_part = part and done_seq < seq))")
+    first = late.groupBy("superstep", "part", "seq", "id", "d_used").agg(F.min(F.struct("place", "on", "done_at")).alias("c"), F.max("degree").alias("degree"))
     d = tree.select(F.col("id").alias("culprit"), F.col("dist").alias("x"))
     return first.select("superstep", "id", "d_used", "degree", F.col("c.on").alias("culprit"), (F.col("c.done_at") > F.col("superstep")).alias("in_flight")).join(d, "culprit")
 
@@ -123,6 +134,32 @@ def degree_skew(graph: WeightedGraph) -> DataFrame:
     return d.agg(F.count("*").alias("vertices"), F.max("degree").alias("max_degree"), F.avg("degree").alias("mean_degree"), F.sum(F.when(F.col("degree") > cut, F.col("degree")).otherwise(0)).alias("top_edges"))
 
 
+def received_bound(result: SsspResult, quota: int) -> DataFrame:
+    """One row: the most messages that a part received in a superstep, and that as a share of the quota."""
+    most = F.coalesce(F.max("received"), F.lit(0))
+    return result.metrics.received.agg(most.alias("most_received"), (most / F.lit(quota)).alias("share_of_quota"))
+
+
+def balance_ratio(part_stats: DataFrame) -> DataFrame:
+    """One row: relaxations of the busiest part over the mean, summed over the run, and the worst superstep's."""
+    total = part_stats.groupBy("part").agg(F.sum("relaxations").alias("r")).agg((F.max("r") / F.avg("r")).alias("run_ratio"))
+    step = part_stats.groupBy("superstep").agg(F.max("relaxations").alias("m"), F.avg("relaxations").alias("a")).where("a > 0").agg(F.max(F.col("m") / F.col("a")).alias("worst_step_ratio"))
+    return total.crossJoin(step)  # one row each
+
+
+def speedups(seconds: DataFrame) -> DataFrame:
+    """``(method, cores, seconds, teps)`` -> speed-up over the method's fewest cores, efficiency, and rate a core."""
+    base = seconds.groupBy("method").agg(F.min_by("seconds", "cores").alias("_s"), F.min("cores").alias("_c"))
+    gain = F.col("_s") / F.col("seconds")
+    return seconds.join(base, "method").select("method", "cores", "seconds", gain.alias("speedup"), (gain * F.col("_c") / F.col("cores")).alias("efficiency"), (F.col("teps") / F.col("cores")).alias("teps_a_core"))
+
+
+def mean_teps(results: list[SsspResult]) -> float:
+    """Mean rate over sources: existing edges over each run's seconds."""
+    edges = results[0].graph.undirected.count()
+    return sum(edges / r.metrics.seconds for r in results) / len(results)
+
+
 def teps(graph: WeightedGraph, seconds: float) -> float:
     """Existing edges a second, however often each was relaxed."""
     return graph.undirected.count() / seconds if seconds else float("inf")

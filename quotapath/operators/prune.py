@@ -33,9 +33,15 @@ def _ends(graph: WeightedGraph, t: DataFrame, *columns: str) -> DataFrame:
     return graph.undirected.select("src", "dst", "w").join(u, "src").join(v, "dst")
 
 
+def _below(graph: WeightedGraph, way: str) -> str:
+    """Whether a way round is shorter than the edge.  Fractional sums have rounding errors: what is within a
+    billionth part of the distances counts as equal, so no edge that is needed goes."""
+    return f"{way} < w" if trees.whole_weights(graph) else f"{way} + 1e-9 * (dist_u + dist_v) < w"
+
+
 def root_test(graph: WeightedGraph, t: DataFrame) -> DataFrame:
     """Useless by the source alone: d(u) + d(v) < w."""
-    return _ends(graph, t, "dist").where("dist_u + dist_v < w").select("src", "dst", "w")
+    return _ends(graph, t, "dist").where(_below(graph, "dist_u + dist_v")).select("src", "dst", "w")
 
 
 def by_paths(graph: WeightedGraph, t: DataFrame) -> DataFrame:
@@ -45,7 +51,7 @@ def by_paths(graph: WeightedGraph, t: DataFrame) -> DataFrame:
     same = F.size(F.filter(F.arrays_zip(F.col("path_u").alias("a"), F.col("path_v").alias("b")), lambda z: z["a"] == z["b"]))
     e = e.withColumn("lca", F.element_at("path_u", same))
     at = t.select(F.col("id").alias("lca"), F.col("dist").alias("dx"))
-    return e.join(at, "lca").where("dist_u + dist_v - 2 * dx < w").select("src", "dst", "w")
+    return e.join(at, "lca").where(_below(graph, "dist_u + dist_v - 2 * dx")).select("src", "dst", "w")
 
 
 def by_descent(graph: WeightedGraph, t: DataFrame, levels: int | None = None) -> tuple[DataFrame, int]:
@@ -59,7 +65,7 @@ def by_descent(graph: WeightedGraph, t: DataFrame, levels: int | None = None) ->
     while seen["n"] and (levels is None or level < levels):
         level += 1
         both = left.withColumn("root", F.try_element_at("path_u", F.lit(level))).where(F.col("root").isNotNull() & (F.col("root") == F.try_element_at("path_v", F.lit(level))))
-        tested = stages.write(both.join(at, "root").withColumn("useless", F.expr("dist_u + dist_v - 2 * dx < w")).drop("root", "dx"), "tested")[0]
+        tested = stages.write(both.join(at, "root").withColumn("useless", F.expr(_below(graph, "dist_u + dist_v - 2 * dx"))).drop("root", "dx"), "tested")[0]
         found = tested.where("useless").select("src", "dst", "w")
         marked = found if marked is None else marked.union(found)
         left, seen = stages.write(tested.where("not useless").drop("useless"), "left", {"n": F.count("*")}, keep=2)
@@ -93,7 +99,7 @@ def by_lifting(graph: WeightedGraph, t: DataFrame) -> DataFrame:
     up = jumps[0].withColumnsRenamed({"id": "a", "up": "_ja"})
     e = e.join(up, "a").withColumn("lca", F.when(F.col("a") == F.col("b"), F.col("a")).otherwise(F.col("_ja")))
     at = t.select(F.col("id").alias("lca"), F.col("dist").alias("dx"))
-    return e.join(at, "lca").where("dist_u + dist_v - 2 * dx < w").select("src", "dst", "w")
+    return e.join(at, "lca").where(_below(graph, "dist_u + dist_v - 2 * dx")).select("src", "dst", "w")
 
 
 def _all_sources(graph: WeightedGraph, seed: int):

@@ -6,7 +6,7 @@ from __future__ import annotations
 import time
 
 import numpy as np
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..graph import WeightedGraph
@@ -14,7 +14,7 @@ from ..plans import superstep
 from ..plans.stages import Stages
 from ..plans.superstep import RunMetrics, SsspResult
 from . import layout as layouts
-from .kernels import MESSAGE, PACKED, QUEUED, STATE, STATS, TRACE, local_quota, pack, step_schema, unpack, unpack_trace
+from .kernels import KNOWN, MESSAGE, PACKED, QUEUED, STATE, STATS, TRACE, local_quota, pack, pack_state, step_schema, unpack, unpack_trace
 
 DEFAULT_QUOTA = 1 << 12
 
@@ -42,6 +42,7 @@ def sssp(
     target: int | None = None,
     max_dist: int | None = None,
     trace: bool = False,
+    state: DataFrame | None = None,
 ) -> SsspResult:
     """Shortest paths from one source, or from several at once over one adjacency.
 
@@ -49,6 +50,8 @@ def sssp(
     ``send_cap``: messages to each other part are at most send_cap * quota / parts a superstep, nearest
     first; the rest waits.  ``kernel``: "arrow" cascades inside a part, "relational" makes one wave a
     superstep without Python.  ``target``, ``max_dist``: stop once all active vertices are farther.
+    ``state(id, dist, active)``: what is known of one source already; vertices of it that the graph has
+    not are left out.
     """
     sources = [source] if isinstance(source, int) else list(source)
     if quota is not None and quota < 1:
@@ -64,13 +67,17 @@ def sssp(
     whole = graph.edges.schema["w"].dataType.simpleString() in ("bigint", "int", "smallint", "tinyint")
     kind, value = ("bigint", np.dtype(np.int64)) if whole else ("double", np.dtype(np.float64))
     starts = layout.owners.where(F.col("id").isin(sources)).select("part", "id").collect()
-    if {r["id"] for r in starts} != set(sources):
+    if state is None and {r["id"] for r in starts} != set(sources):
         raise ValueError("a source is not in the graph")
     slots = _slots(graph.spark, parts)
     home = {r["id"]: r["part"] for r in starts}
-    first = [(MESSAGE, home[s], slots[home[s]], s, -1, np.array([s]).tobytes(), np.zeros(1, value).tobytes(), b"", 1, 0, 0, 0, 0 if whole else 0.0, None) for s in sources]
     schema = step_schema(kind)
-    now = graph.spark.createDataFrame(first, schema)
+    if state is None:
+        first = [(MESSAGE, home[s], slots[home[s]], s, -1, np.array([s]).tobytes(), np.zeros(1, value).tobytes(), b"", 1, 0, 0, 0, 0 if whole else 0.0, None) for s in sources]
+        now = graph.spark.createDataFrame(first, schema)
+    else:
+        known = state.select("id", F.col("dist").cast(kind).alias("dist"), "active").join(layout.owners.select("id", "part"), "id")
+        now, _ = stages.write(known.groupBy("part").applyInArrow(pack_state(slots, sources[0], value), schema), "known")
     # Packed once; from then on a superstep reads a part as one row of arrays, without sorting or converting edges.
     edges = layout.edges.select(F.col("part").alias("part"), "src", "dst", F.col("w").cast(kind).alias("w"), "dst_part")
     owners = layout.owners.select(F.col("part").alias("_part"), F.col("id").alias("id"))
@@ -94,7 +101,7 @@ def sssp(
     out, traces, stats, inboxes = RunMetrics(), [], [], []
     try:
         while max_supersteps is None or out.syncs < max_supersteps:
-            step = by_part(now.where(F.col("kind").isin(STATE, MESSAGE, QUEUED))).applyInArrow(run, schema)
+            step = by_part(now.where(F.col("kind").isin(STATE, MESSAGE, QUEUED, KNOWN))).applyInArrow(run, schema)
             now, seen = stages.write(step, "superstep", watch, keep=0 if trace else 3)
             out.syncs += 1
             out.relaxations += seen["relaxations"]

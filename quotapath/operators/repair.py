@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -20,23 +22,30 @@ def pulled(rest: DataFrame, dist: DataFrame) -> DataFrame:
     return rest.join(at, F.col("dst") == F.col("_t"), "left").where("_dt is null or _dt > w").select("src", "dst", "w")
 
 
-def first_wave(rest: DataFrame, dist: DataFrame, pull_test: bool = True) -> DataFrame:
-    """``(id, cand)``: each remaining edge relaxed once."""
-    edges = pulled(rest, dist) if pull_test else rest
-    return superstep.candidates(dist.select("id", "dist"), edges)
+def run(graph: WeightedGraph, rest: DataFrame, dist: DataFrame, source: int, pull_test: bool = True, layout=None, rest_edges: int | None = None) -> SsspResult:
+    """Distances that are right but for the edges ``rest`` -> distances of ``graph``: one wave over
+    ``rest``, then chaotic relaxation from whatever it lowered.
 
+    With a ``layout`` of the graph each part empties its own list, in any order, before the parts exchange
+    what they buffered; without, an exchange follows each wave.  ``rest_edges``: how many ``rest`` has, if known.
+    """
+    from . import quota
 
-def run(graph: WeightedGraph, rest: DataFrame, dist: DataFrame, source: int, pull_test: bool = True) -> SsspResult:
-    """Distances that are right but for the edges ``rest`` -> distances of ``graph``: one wave over
-    ``rest``, then chaotic relaxation from whatever it lowered."""
+    began = time.time()
     stages = Stages(graph.spark, "repair")
     base = stages.write(dist.select("id", "dist"), "base")[0]
-    edges, seen = stages.write(pulled(rest, base), "pulled", {"n": F.count("*")}) if pull_test else (rest, {"n": rest.count()})
+    total = rest_edges if rest_edges is not None else rest.count()
+    edges, seen = stages.write(pulled(rest, base), "pulled", {"n": F.count("*")}) if pull_test else (rest, {"n": total})
     quiet = base.select("id", "dist", F.lit(False).alias("stay"), F.lit(False).alias("due"))
     state = superstep.apply(quiet, superstep.candidates(base, edges))
-    out = superstep.run(graph, source, superstep.Chaotic(), state=state, stages=stages)
+    if layout is None:
+        out = superstep.run(graph, source, superstep.Chaotic(), state=state, stages=stages)
+    else:
+        out = quota.sssp(graph, source, quota=None, queue="unordered", layout=layout, state=state)
     out.metrics.relaxations += seen["n"]
+    out.metrics.skipped += total - seen["n"]
     out.metrics.syncs += 1
+    out.metrics.seconds = time.time() - began
     return out
 
 

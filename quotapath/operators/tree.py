@@ -7,26 +7,44 @@ import itertools
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..graph import WeightedGraph
+from ..graph import InvalidGraph, WeightedGraph
 from ..plans.stages import Stages
 
 #: Hops share a BIGINT with the distance: up to 2^20 of them, distances below 2^43.
-HOPS = 1 << 20
+HOPS, LONGEST = 1 << 20, 1 << 43
+
+
+def whole_weights(graph: WeightedGraph) -> bool:
+    """Whether the weights' type has no fractions."""
+    return graph.edges.schema["w"].dataType.simpleString() in ("bigint", "int", "smallint", "tinyint")
 
 
 def packed(graph: WeightedGraph) -> WeightedGraph:
     """Weights w * 2^20 + 1: a shortest path there is a shortest one of fewest hops."""
+    if not whole_weights(graph):
+        raise InvalidGraph("fractional weights do not fit a key")
     return graph.with_edges(graph.edges.withColumn("w", F.col("w").cast("long") * HOPS + 1))
 
 
 def build(graph: WeightedGraph, source: int, method=None, **options) -> DataFrame:
     """``(id, dist, hops, parent)`` of reached vertices; the parent is the least id among the tight
-    neighbours one hop closer, so edges of weight 0 make no cycles.  The source has no parent."""
+    neighbours one hop closer, so edges of weight 0 make no cycles.  The source has no parent.
+
+    Whole weights share a BIGINT with the hops; distances of 2^43 or more, or 2^20 supersteps, raise.  Of
+    fractional weights the tree comes from the distances.
+    """
     from . import baselines
 
-    keys = packed(graph)
-    found = (method or baselines.chaotic)(keys, source, **options).dist.select("id", F.col("dist").alias("key"))
-    return from_keys(graph, found, source)
+    solve = method or baselines.chaotic
+    if not whole_weights(graph):
+        return from_dist(graph, Stages(graph.spark, "tree").write(solve(graph, source, **options).dist, "dist")[0], source)
+    if (graph.edges.agg(F.max("w")).first()[0] or 0) >= LONGEST:
+        raise OverflowError("a weight is 2^43 or more")
+    solved = solve(packed(graph), source, **options)
+    keys, seen = Stages(graph.spark, "tree").write(solved.dist.select("id", F.col("dist").alias("key")), "keys", {"least": F.min("key"), "most": F.max("key")})
+    if seen["least"] is not None and (seen["least"] < 0 or seen["most"] >= LONGEST * HOPS or solved.metrics.syncs >= HOPS):
+        raise OverflowError("a distance is 2^43 or more, or a path has 2^20 hops")
+    return from_keys(graph, keys, source)
 
 
 def from_keys(graph: WeightedGraph, found: DataFrame, source: int) -> DataFrame:
@@ -80,15 +98,16 @@ def heaviest_edge(graph: WeightedGraph, tree: DataFrame) -> DataFrame:
     of the larger of their value and the edge.
     """
     stages = Stages(tree.sparkSession, "heaviest")
+    kind = "long" if whole_weights(graph) else "double"
     t = tree.select("id", "dist", "hops")
     e = graph.edges.join(t.withColumnsRenamed({"id": "src", "dist": "du", "hops": "hu"}), "src").join(t.withColumnsRenamed({"id": "dst", "dist": "dv", "hops": "hv"}), "dst")
     tight, _ = stages.write(e.where("dv = du + w and hv = hu + 1").select("src", "dst", "w", "hv"), "tight")
     depth = t.agg(F.max("hops")).first()[0] or 0
-    level, _ = stages.write(t.where("hops = 0").select("id", F.lit(None).cast("long").alias("he")), "he")
+    level, _ = stages.write(t.where("hops = 0").select("id", F.lit(None).cast(kind).alias("he")), "he")
     out = [level]
     for h in range(1, depth + 1):
         into = tight.where(F.col("hv") == h).join(level.withColumnRenamed("id", "src"), "src")
-        level, _ = stages.write(into.groupBy(F.col("dst").alias("id")).agg(F.min(F.greatest("he", F.col("w").cast("long"))).alias("he")), "he")
+        level, _ = stages.write(into.groupBy(F.col("dst").alias("id")).agg(F.min(F.greatest("he", F.col("w").cast(kind))).alias("he")), "he")
         out.append(level)
         if len(out) > 16:
             merged = out[0]

@@ -65,8 +65,10 @@ def run(graph: WeightedGraph, sources: list[int], steps: tuple[str, ...] = (), *
         graph = pruned.graph
     solve_options = {"delta": delta} if base == "delta" else dict(options)
     out = PipelineResult([], timings, pruned)
-    if base == "quota" and "extract" not in steps:
-        parts = parts or int(graph.spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = parts or int(graph.spark.conf.get("spark.sql.shuffle.partitions"))
+    if "extract" in steps:
+        solve_options["prepared"] = timed("layout", lambda: extract.prepare(graph, threshold, parts=parts if base == "quota" else None))
+    elif base == "quota":
         solve_options["layout"] = timed("layout", lambda: layout.build(graph, parts))
     for s in sources:
         if "extract" in steps:
@@ -96,6 +98,11 @@ def search_delta(graph: WeightedGraph, source: int, candidates=tuple(1 << k for
     return search(lambda d: baselines.delta_stepping(graph, source, d), candidates, objective, **cost)
 
 
+def predicted_time(edges: int, excess: int, quota_value: int, parts: int, edge: float, start: float, byte: float) -> float:
+    """(E + L) / P edges in turn and (E + L) / D exchanges, each ``start`` a part and ``byte`` an edge of the quota."""
+    return edge * (edges + excess) / parts + (edges + excess) / quota_value * (start * parts + byte * quota_value)
+
+
 def model(relaxations: int, syncs: int, alpha: float, beta: float, parts: int = 1) -> float:
     """Predicted time: work shared by the parts, a fixed cost and a cost an edge for each exchange."""
     return beta * relaxations / parts + alpha * syncs

@@ -59,7 +59,8 @@ class Choice:
     close: bool = False
     #: The picked rows' active flag goes (a pass over due edges leaves it).
     settle: bool = True
-    restrict: str = "all"
+    #: What ``edges`` are: all, light or heavy.
+    kind: str = "all"
 
 
 class Schedule:
@@ -123,10 +124,10 @@ class Buckets(Schedule):
         if not seen["active"] and not seen["due"]:
             return None
         if self.split and seen["due"] and (not seen["active"] or seen["least"] >= self.end):
-            return Choice(F.col("due"), F.col("w") >= self.delta, close=True, settle=False)
+            return Choice(F.col("due"), F.col("w") >= self.delta, close=True, settle=False, kind="heavy")
         self.end = self._end(seen["least"])
         inside = F.col("active") if self.end is None else F.col("active") & (F.col("dist") < F.lit(self.end))
-        return Choice(inside, F.col("w") < self.delta if self.split else None, mark_due=self.split)
+        return Choice(inside, F.col("w") < self.delta if self.split else None, mark_due=self.split, kind="light" if self.split else "all")
 
 
 class QuotaWaves(Schedule):
@@ -184,8 +185,9 @@ def _metrics(active: Column) -> dict:
     }
 
 
-def run(graph: WeightedGraph, source: int, schedule: Schedule, *, state: DataFrame | None = None, stop=None, max_steps: int | None = None, stages: Stages | None = None, trace: bool = False) -> SsspResult:
-    """Relax by ``schedule`` until it ends (or ``stop(seen)`` is true) from the source, or from ``state``.
+def run(graph: WeightedGraph, source: int, schedule: Schedule, *, state: DataFrame | None = None, stop=None, until=None, max_steps: int | None = None, stages: Stages | None = None, trace: bool = False) -> SsspResult:
+    """Relax by ``schedule`` until it ends (or ``stop(seen)``, or ``until(state)`` after a superstep, is true) from
+    the source, or from ``state``.
 
     One Spark job a superstep: its table is written to the shared folder, counts ride along.
     """
@@ -198,6 +200,7 @@ def run(graph: WeightedGraph, source: int, schedule: Schedule, *, state: DataFra
     now, seen = stages.write(state if state is not None else initial_state(graph, source), "state", _metrics(F.col("active")), keep=3)
     out = RunMetrics()
     used: list[DataFrame] = []
+    cuts: dict[str, Column | None] = {}
     try:
         while not (stop and stop(seen)) and (choice := schedule.choose(seen)) is not None:
             if max_steps is not None and out.syncs >= max_steps:
@@ -218,19 +221,27 @@ def run(graph: WeightedGraph, source: int, schedule: Schedule, *, state: DataFra
             watch = Observation()
             cands = cands.observe(watch, F.count("*").alias("relaxations")).drop("_one")
             if trace:
-                used.append(stages.write(picked.select("id", F.col("dist").alias("d_used")).withColumn("superstep", F.lit(out.syncs)), "trace")[0])
+                used.append(stages.write(picked.select("id", F.col("dist").alias("d_used"), F.lit(out.syncs).alias("superstep"), F.lit(choice.kind).alias("kind")), "trace")[0])
+                cuts[choice.kind] = choice.edges
             now, seen = stages.write(apply(keep, cands), "state", _metrics(F.col("active")), keep=3)
             moved = watch.get["relaxations"]
             out.relaxations += moved
             out.syncs += 1
             out.steps.append({**seen, "relaxations": moved, "closing": choice.close})
+            if until and until(now):
+                break
     finally:
         adjacency.unpersist()
     if trace:
-        degree = graph.degrees
-        rows = used[0] if used else now.select("id", F.col("dist").alias("d_used"), F.lit(0).alias("superstep")).limit(0)
+        # A relaxed vertex's degree is that of the edges its pass used.
+        rows = used[0] if used else now.select("id", F.col("dist").alias("d_used"), F.lit(0).alias("superstep"), F.lit("all").alias("kind")).limit(0)
         for u in used[1:]:
             rows = rows.union(u)
-        out.trace = rows.join(degree, "id").select("superstep", "id", "d_used", "degree")
+        degree = graph.degrees.withColumn("kind", F.lit("all")).limit(0)
+        for kind, cut in cuts.items():
+            some = graph.edges if cut is None else graph.edges.where(cut)
+            degree = degree.union(some.groupBy(F.col("src").alias("id")).agg(F.count("*").alias("degree")).withColumn("kind", F.lit(kind)))
+        # All vertices of a pass are relaxed at once: none has a place before another's.
+        out.trace = rows.join(degree, ["id", "kind"], "left").select("superstep", F.lit(-1).alias("part"), F.lit(0).alias("seq"), "id", "d_used", F.coalesce("degree", F.lit(0)).alias("degree"), "kind")
     out.seconds = time.time() - began
     return SsspResult(now.select(F.lit(source).cast("long").alias("source"), "id", "dist"), out, graph, now)
