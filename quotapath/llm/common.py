@@ -129,6 +129,7 @@ def arrow_map(df: DataFrame, make: Callable, schema, text: str = "text", max_byt
             out = step(part)
             if out is not None:
                 yield out
+        pa.default_memory_pool().release_unused()  # the worker stays and waits for other tasks
 
     return df.mapInArrow(run, schema)
 

@@ -6,8 +6,6 @@ modulo 2^64, so no Python loop runs over words.
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 import pyarrow as pa
 
@@ -26,7 +24,11 @@ WORDISH = np.zeros(256, bool)
 WORDISH[48:58] = WORDISH[65:91] = WORDISH[97:123] = WORDISH[128:] = True
 
 
-@lru_cache(maxsize=4)
+#: Powers are kept up to so many; a longer text's are made anew.
+_KEPT = 1 << 21
+_held: list[tuple[np.ndarray, np.ndarray]] = []
+
+
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     up, down = np.full(n, _BASE, np.uint64), np.full(n, _INVERSE, np.uint64)
     up[0] = down[0] = 1
@@ -34,8 +36,13 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    size = 1 << max(16, int(n).bit_length())
-    up, down = _powers(size)
+    """The first ``n`` powers of the base and of its inverse; a worker keeps one pair of arrays."""
+    if _held and len(_held[0][0]) >= n:
+        up, down = _held[0]
+    else:
+        up, down = _powers(1 << max(16, int(n).bit_length()))
+        if len(up) <= _KEPT:
+            _held[:] = [(up, down)]
     return up[:n], down[:n]
 
 
