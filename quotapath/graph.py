@@ -80,9 +80,13 @@ class WeightedGraph:
     def with_edges(self, edges: DataFrame, name: str | None = None) -> WeightedGraph:
         return WeightedGraph(edges, self.directed, self.extra_vertices, name or self.name)
 
-    def stored(self, stages) -> WeightedGraph:
-        """The same graph as a written table."""
-        return self.with_edges(stages.write(self.edges, "edges")[0])
+    def stored(self, stages, check: bool = False) -> WeightedGraph:
+        """The same graph as a written table; ``check``: weights and ids are validated as they are written."""
+        bad = (F.col("src").isNull() | F.col("dst").isNull() | F.col("w").isNull() | (F.col("w") < 0)).cast("long")
+        edges, seen = stages.write(self.edges, "edges", {"bad": F.coalesce(F.sum(bad), F.lit(0))} if check else None)
+        if seen.get("bad"):
+            raise InvalidGraph(f"{seen['bad']} edges with null ids or null or negative weights")
+        return self.with_edges(edges)
 
     def busiest(self) -> int:
         """The vertex of highest degree, the least id of equal ones: the default source."""

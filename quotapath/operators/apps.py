@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -10,14 +12,24 @@ from ..plans.stages import Stages
 from . import baselines, quota
 
 
-def betweenness(graph: WeightedGraph, sources: list[int] | None = None) -> DataFrame:
+def betweenness(graph: WeightedGraph, sources: list[int] | None = None, block: int = 64) -> DataFrame:
     """``(id, score)``: share of shortest paths through each vertex, summed over sources (default: all).
 
     Published dependency accumulation: path counts go down the tight edges in the order of
-    distance waves, dependencies come back.  Weights must be positive.
+    distance waves, dependencies come back.  Weights must be positive.  Sources are taken ``block`` at a
+    time: neither the driver nor a table holds more of them at once.
     """
+    stages = Stages(graph.spark, "scores")
+    drawn = iter(sources) if sources is not None else (r["id"] for r in graph.vertices.toLocalIterator())
+    total = None
+    while some := list(itertools.islice(drawn, block)):
+        one = _dependencies(graph, some)
+        total, _ = stages.write(one if total is None else total.union(one).groupBy("id").agg(F.sum("score").alias("score")), "scores", keep=2)
+    return total if total is not None else graph.vertices.select("id", F.lit(0.0).alias("score")).limit(0)
+
+
+def _dependencies(graph: WeightedGraph, sources: list[int]) -> DataFrame:
     stages = Stages(graph.spark, "betweenness")
-    sources = sources if sources is not None else [r["id"] for r in graph.vertices.collect()]
     if graph.edges.where("w <= 0").take(1):
         raise ValueError("path counts need positive weights")
     dist = stages.write(quota.multi(graph, sources).dist, "dist")[0]

@@ -174,8 +174,8 @@ class LocalPhase:
                     push(c, v)
                 k += 1
             self.used += end - at
-            if trace and at == a:
-                self.trace.append((u, d, b - a))
+            if trace:  # every visit, with the edges that it used
+                self.trace.append((u, d, end - at))
             if end < b:
                 cursor[u] = end - a
             else:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from . import workloads
 from .functions import weights
 from .graph import WeightedGraph
-from .operators import apps, baselines, check, extract, layout, metrics, prune, quota, relational, repair
+from .operators import apps, baselines, check, extract, layout, metrics, prune, quota, relational, repair, reports
 from .operators import tree as trees
 from .plans import pipeline
 from .plans.stages import Stages
@@ -34,7 +34,7 @@ def _query(name: str, sql: str | None = None):
 
 def _graph(spark: SparkSession, sf_dir: str, name: str) -> WeightedGraph:
     """The graph as a written table: it is read many times."""
-    return workloads.graph(spark, sf_dir, name).stored(Stages(spark, name))
+    return workloads.graph(spark, sf_dir, name).stored(Stages(spark, name), check=True)
 
 
 def _und(name: str) -> str:
@@ -105,7 +105,7 @@ _SSSP = {
     "custpart": ["quota", "quota_relational", "quota_heap", "quota_split", "delta", "delta_noheavy", "chaotic", "bellman_ford", "dijkstra_local", "quota_extract", "delta_extract", "quota_pruned", "delta_pruned", "quota_prune_extract"],
     "worddoc": ["quota", "quota_split", "delta", "chaotic", "quota_extract", "dijkstra_local"],
     "copurchase": ["quota", "delta", "chaotic", "dijkstra_local"],
-    "timeline": ["quota", "dijkstra_local"],
+    "timeline": ["quota", "quota_block", "delta", "chaotic", "quota_extract", "quota_pruned", "dijkstra_local"],
     "rmat1": ["quota", "delta", "chaotic", "quota_pruned", "quota_extract", "dijkstra_local"],
     "rmat2": ["quota", "delta", "quota_pruned", "quota_extract", "delta_extract", "dijkstra_local"],
     "geo": ["quota_split", "chaotic"],
@@ -117,15 +117,17 @@ _SSSP = {
     "toy": ["quota", "delta3", "chaotic", "dijkstra_waves", "bellman_ford"],
 }
 
-#: Tuned on one source each: no quota where the diameter is long, a large one where hubs are.
-_QUOTAS = {"timeline": None, "worddoc": 1 << 15}
+#: Tuned on one source each: small quotas and wide buckets where the diameter is long, a large quota where hubs are.
+_QUOTAS = {"timeline": 1 << 7, "custpart": 1 << 10, "rmat1": 1 << 10, "rmat2": 1 << 10, "worddoc": 1 << 15}
+_DELTAS = {"copurchase": 100, "timeline": 512}
 
 _METHODS = {
     "quota": lambda g, s: quota.sssp(g, s, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA)),
+    "quota_block": lambda g, s: quota.sssp(g, s, quota=_QUOTAS[g.name], strategy="block"),
     "quota_relational": lambda g, s: quota.sssp(g, s, kernel="relational", quota=1 << 14),
     "quota_heap": lambda g, s: quota.sssp(g, s, queue="heap"),
     "quota_split": lambda g, s: quota.sssp(g, s, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA), split_threshold=60),
-    "delta": lambda g, s: baselines.delta_stepping(g, s, 100 if g.name == "copurchase" else 64),
+    "delta": lambda g, s: baselines.delta_stepping(g, s, _DELTAS.get(g.name, 64)),
     "delta3": lambda g, s: baselines.delta_stepping(g, s, 3, heavy_split=False),
     "delta_noheavy": lambda g, s: baselines.delta_stepping(g, s, 64, heavy_split=False),
     "delta_adaptive": lambda g, s: baselines.delta_stepping(g, s, 64, schedule=[(0, 32), (128, 256)]),
@@ -133,9 +135,9 @@ _METHODS = {
     "bellman_ford": lambda g, s: baselines.bellman_ford(g, s, early_stop=True),
     "dijkstra_waves": baselines.dijkstra_waves,
     "dijkstra_local": baselines.dijkstra_local,
-    "quota_extract": lambda g, s: extract.sssp(g, s, 48),
+    "quota_extract": lambda g, s: extract.sssp(g, s, 48, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA), prepared=extract.prepare(g, 48, parts=8)),
     "delta_extract": lambda g, s: extract.sssp(g, s, 48, "delta", delta=64),
-    "quota_pruned": lambda g, s: quota.sssp(prune.run(g, s).graph, s),
+    "quota_pruned": lambda g, s: quota.sssp(prune.run(g, s).graph, s, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA)),
     "delta_pruned": lambda g, s: baselines.delta_stepping(prune.run(g, s).graph, s, 64),
     "quota_prune_extract": lambda g, s: extract.sssp(prune.run(g, s).graph, s, 48),
 }
@@ -188,7 +190,7 @@ def sssp_worddoc_extract_outside(spark, sf_dir):
     return extract.sssp(g, s, 48).dist.select("id", "dist")
 
 
-_SOURCES = "(SELECT id FROM (SELECT DISTINCT src AS id FROM edges) ORDER BY md5('42-' || id), id LIMIT 4)"
+_SOURCES = "(SELECT id FROM (SELECT DISTINCT src AS id FROM edges) ORDER BY md5('42-' || id), id LIMIT 10)"
 
 
 @_query(
@@ -201,7 +203,7 @@ _SOURCES = "(SELECT id FROM (SELECT DISTINCT src AS id FROM edges) ORDER BY md5(
 )
 def multi_source_custpart(spark, sf_dir):
     g = _graph(spark, sf_dir, "custpart")
-    return quota.multi(g, g.sample_sources(4)).dist.select("source", "id", "dist")
+    return quota.multi(g, g.sample_sources(10), quota=1 << 10).dist.select("source", "id", "dist")
 
 
 # Parameters.
@@ -232,7 +234,7 @@ for _name, _make in {
 def _solved(spark, sf_dir, name) -> tuple[WeightedGraph, int, DataFrame]:
     g = _graph(spark, sf_dir, name)
     s = g.busiest()
-    return g, s, Stages(spark, "solved").write(quota.sssp(g, s).dist, "dist")[0]
+    return g, s, Stages(spark, "solved").write(quota.sssp(g, s, quota=_QUOTAS.get(name, quota.DEFAULT_QUOTA)).dist, "dist")[0]
 
 
 for _name in ("custpart", "rmat1", "worddoc"):
@@ -242,10 +244,19 @@ for _name in ("custpart", "rmat1", "worddoc"):
         g, _, d = _solved(spark, sf_dir, name)
         return d.join(g.degrees, "id").agg(F.sum("degree").alias("min_work"), F.count("*").alias("reached"))
 
-    @_query(f"certificate_{_name}", f"SELECT CAST(0 AS BIGINT) AS violated, CAST(0 AS BIGINT) AS unexplained")
+    @_query(
+        f"certificate_{_name}",
+        _with(
+            _name,
+            _distances(),
+            "e AS MATERIALIZED (SELECT v.id, v.dist = u.dist + edges.w AS tight, v.dist IS NULL OR v.dist > u.dist + edges.w AS bad, edges.dst FROM sp u JOIN edges ON edges.src = u.id LEFT JOIN sp v ON v.id = edges.dst)",
+            last="SELECT count(*) AS vertices, (SELECT count(*) FILTER (WHERE tight) FROM e) AS tight, (SELECT count(*) FILTER (WHERE bad) FROM e) AS violated, count(*) FILTER (WHERE dist > 0 AND id NOT IN (SELECT dst FROM e WHERE tight)) AS unexplained FROM sp",
+        ),
+    )
     def _certificate(spark, sf_dir, name=_name):
+        """No edge may lower a distance, and an edge must explain each: counted here and, from its own distances, in SQL."""
         g, _, d = _solved(spark, sf_dir, name)
-        return check.certificate(g, d).select("violated", "unexplained")
+        return check.counted(g, d).select("vertices", "tight", "violated", "unexplained")
 
     @_query(f"distinct_distances_{_name}", _with(_name, _distances(), last="SELECT count(DISTINCT dist) AS waves FROM sp"))
     def _waves(spark, sf_dir, name=_name):
@@ -257,18 +268,21 @@ for _name, _graph_name, _bin in (("degdist_worddoc", "worddoc", 1), ("degdist_cu
     @_query(_name, _with(_graph_name, _distances(), last=f"SELECT sp.dist // {_bin} * {_bin} AS x, count(*) AS y FROM sp JOIN edges ON edges.src = sp.id GROUP BY 1"))
     def _degdist(spark, sf_dir, name=_graph_name, width=_bin):
         g = _graph(spark, sf_dir, name)
-        return metrics.degree_distance(g, baselines.dijkstra_local(g, g.busiest()).dist if name == "timeline" else quota.sssp(g, g.busiest()).dist, width)
+        return metrics.degree_distance(g, quota.sssp(g, g.busiest(), quota=_QUOTAS.get(name, quota.DEFAULT_QUOTA)).dist, width)
 
 
-@_query("degdist_shape")
-def degdist_shape(spark, sf_dir):
-    """Peak and tail of the power-law graphs against the road-like one."""
-    out = None
-    for name in ("worddoc", "rmat2", "timeline"):
-        g = _graph(spark, sf_dir, name)
-        one = metrics.distribution_shape(metrics.degree_distance(g, baselines.dijkstra_local(g, g.busiest()).dist)).withColumn("graph", F.lit(name))
-        out = one if out is None else out.union(one)
-    return out
+_MOMENTS = """, y AS (SELECT sp.dist AS x, count(*) AS y FROM sp JOIN edges ON edges.src = sp.id GROUP BY 1), m AS (SELECT sum(y) AS n, sum(x * y) / sum(y) AS mean FROM y),
+  c AS (SELECT sum(pow(x - mean, 2) * y) / max(n) AS m2, sum(pow(x - mean, 3) * y) / max(n) AS m3, sum(pow(x - mean, 4) * y) / max(n) AS m4 FROM y, m)
+  SELECT round(mean, 4) AS mean, round(sqrt(m2), 4) AS deviation, round(m3 / pow(m2, 1.5), 4) AS skewness, round(m4 / pow(m2, 2) - 3, 4) AS kurtosis FROM c, m"""
+
+for _name in ("worddoc", "rmat2", "timeline"):
+
+    @_query(f"degdist_shape_{_name}", f"WITH RECURSIVE {_und(_name)}, {_both()}, {_distances()}{_MOMENTS}")
+    def _shape(spark, sf_dir, name=_name):
+        """Peak and tail of the power-law graphs against the road-like one."""
+        g, _, d = _solved(spark, sf_dir, name)
+        shape = metrics.distribution_shape(metrics.degree_distance(g, d))
+        return shape.select(*(F.round(c, 4).alias(c) for c in ("mean", "deviation", "skewness", "kurtosis")))
 
 
 for _name in ("custpart", "rmat2", "worddoc"):
@@ -291,7 +305,7 @@ _HE = f"""heavy(id, he) USING KEY (id) AS (
   SELECT id, CAST(0 AS BIGINT) FROM tree WHERE hops = 0 UNION
   SELECT t.dst, min(greatest(h.he, t.w)) FROM heavy h JOIN tight t ON t.src = h.id LEFT JOIN recurring.heavy r ON r.id = t.dst WHERE r.he IS NULL OR greatest(h.he, t.w) < r.he GROUP BY t.dst)"""
 
-for _name in ("rmat2", "custpart"):
+for _name in ("rmat2", "custpart", "timeline"):
 
     @_query(f"he_{_name}", _tree_sql(_name, _TIGHT, _HE, last="SELECT h.id, CASE WHEN tree.hops = 0 THEN NULL ELSE he END AS he FROM heavy h JOIN tree USING (id)"))
     def _he(spark, sf_dir, name=_name):
@@ -303,7 +317,9 @@ for _name in ("rmat2", "custpart"):
         g = _graph(spark, sf_dir, name)
         return metrics.che(g, trees.build(g, g.busiest())).select("x", "n")
 
-    _light = f"light AS MATERIALIZED (SELECT * FROM edges WHERE w < 48)"
+    if _name == "timeline":  # its source has no light edge
+        continue
+    _light = "light AS MATERIALIZED (SELECT * FROM edges WHERE w < 48)"
 
     @_query(f"phase_one_coverage_{_name}", _with(_name, _light, _distances(), _distances("light", workloads.source_sql(), "lp"), last="SELECT count(*) AS vertices, count(*) FILTER (WHERE lp.dist = sp.dist) AS final FROM sp LEFT JOIN lp USING (id)"))
     def _coverage(spark, sf_dir, name=_name):
@@ -335,7 +351,7 @@ _PRUNE = """anc(id, x, dx) AS (SELECT id, id, dist FROM tree UNION ALL SELECT a.
   met AS (SELECT u.a, u.b, u.w, max(p.dx) AS dx FROM und u JOIN anc p ON p.id = u.a JOIN anc q ON q.id = u.b AND q.x = p.x GROUP BY 1, 2, 3),
   useless AS (SELECT m.a, m.b, m.w FROM met m JOIN tree s ON s.id = m.a JOIN tree t ON t.id = m.b WHERE s.dist + t.dist - 2 * m.dx < m.w)"""
 
-for _name, _graph_name, _how in (("pruned_share_custpart", "custpart", "lifting"), ("pruned_share_rmat1", "rmat1", "lifting"), ("pruned_share_rmat2", "rmat2", "paths"), ("prune_descent_rmat1", "rmat1", "descent"), ("prune_paths_custpart", "custpart", "paths")):
+for _name, _graph_name, _how in (("pruned_share_custpart", "custpart", "lifting"), ("pruned_share_rmat1", "rmat1", "lifting"), ("pruned_share_rmat2", "rmat2", "paths"), ("prune_descent_rmat1", "rmat1", "descent"), ("prune_paths_custpart", "custpart", "paths"), ("pruned_share_timeline", "timeline", "lifting")):
 
     @_query(_name, _tree_sql(_graph_name, _PRUNE, last="SELECT a, b, w FROM useless"))
     def _pruned(spark, sf_dir, name=_graph_name, method=_how):
@@ -349,9 +365,8 @@ for _name in ("custpart", "timeline"):
     @_query(f"prune_root_{_name}", _with(_name, _distances(), last="SELECT a, b, w FROM und JOIN sp s ON s.id = a JOIN sp t ON t.id = b WHERE s.dist + t.dist < w"))
     def _root(spark, sf_dir, name=_name):
         """The test against the source alone; on the road-like graph it finds nothing."""
-        g = _graph(spark, sf_dir, name)
-        d = baselines.dijkstra_local(g, g.busiest()).dist.select("id", "dist") if name == "timeline" else quota.sssp(g, g.busiest()).dist.select("id", "dist")
-        return prune.root_test(g, d).select(F.col("src").alias("a"), F.col("dst").alias("b"), "w")
+        g, _, d = _solved(spark, sf_dir, name)
+        return prune.root_test(g, d.select("id", "dist")).select(F.col("src").alias("a"), F.col("dst").alias("b"), "w")
 
 
 @_query("prune_fixpoint_copurchase")
@@ -362,34 +377,65 @@ def prune_fixpoint_copurchase(spark, sf_dir):
     return spark.createDataFrame([(i + 1, n, p.stats["edges"]) for i, n in enumerate(p.stats["found"])], "round int, useless long, edges long")
 
 
-@_query("layout_balance_custpart")
+def _layout_sql(last: str) -> str:
+    """The permuted layout in 8 parts: chunks of the vertices in md5 order, cut where an eighth of the edges is full."""
+    return _with(
+        "custpart",
+        last=f""", v AS (SELECT src AS id, count(*) AS degree FROM edges GROUP BY 1),
+  s AS (SELECT id, degree, sum(degree) OVER (ORDER BY md5('42-' || id), id) AS upto, sum(degree) OVER () AS total FROM v),
+  p AS MATERIALIZED (SELECT id, CAST(least(floor((upto - degree) * 8 / total), 7) AS INTEGER) AS part FROM s) {last}""",
+    )
+
+
+@_query(
+    "layout_balance_custpart",
+    _layout_sql("SELECT x.part, count(DISTINCT x.id) AS vertices, count(*) AS edges, count(*) FILTER (WHERE x.part <> y.part) AS remote_edges FROM edges JOIN p x ON x.id = src JOIN p y ON y.id = dst GROUP BY 1"),
+)
 def layout_balance_custpart(spark, sf_dir):
     return layout.balance(layout.build(_graph(spark, sf_dir, "custpart"), 8))
 
 
-@_query("boundary_custpart")
+@_query("boundary_custpart", _layout_sql("SELECT x.part, x.id, count(*) AS remote_degree FROM edges JOIN p x ON x.id = src JOIN p y ON y.id = dst WHERE x.part <> y.part GROUP BY 1, 2"))
 def boundary_custpart(spark, sf_dir):
     return layout.boundary(layout.build(_graph(spark, sf_dir, "custpart"), 8))
 
 
-def _traced(spark, sf_dir, name, quota_value=512):
+def _traced(spark, sf_dir, name, quota_value=512, delta=64):
     g = _graph(spark, sf_dir, name)
     s = 0 if name == "toy" else g.busiest()
     t = trees.build(g, s)
-    return g, t, quota.sssp(g, s, quota=quota_value, parts=8, trace=True), baselines.delta_stepping(g, s, 64, heavy_split=False, trace=True)
+    return g, t, quota.sssp(g, s, quota=quota_value, parts=8, trace=True), baselines.delta_stepping(g, s, delta, trace=True)
+
+
+#: Parameters at which both methods need about as many exchanges (FIXTURES.md has the counts).
+_MATCHED = {"rmat2": (512, 64), "custpart": (1 << 10, 64), "timeline": (1 << 7, 1 << 11)}
 
+for _name in _MATCHED:
 
-@_query("overhead_distribution_rmat2")
-def overhead_distribution_rmat2(spark, sf_dir):
-    """Where the premature relaxations of both methods come from, by the distance of their culprit."""
-    g, t, a, b = _traced(spark, sf_dir, "rmat2")
-    q = metrics.overhead_distribution(a.metrics.trace.drop("source"), t).withColumn("method", F.lit("quota"))
-    return q.union(metrics.overhead_distribution(b.metrics.trace, t).withColumn("method", F.lit("delta")))
+    @_query(f"overhead_distribution_{_name}")
+    def _overhead(spark, sf_dir, name=_name):
+        """Where the premature relaxations of both methods come from, by the distance of their culprit; heavy edges,
+        which buckets relax once, are not among them."""
+        _, t, a, b = _traced(spark, sf_dir, name, *_MATCHED[name])
+        q = metrics.overhead_distribution(a.metrics.trace.drop("source"), t).withColumn("method", F.lit("quota"))
+        return q.union(metrics.overhead_distribution(b.metrics.trace, t).withColumn("method", F.lit("delta")))
+
+    @_query(f"overhead_adds_up_{_name}", _with(_name, _distances(), last="SELECT m AS method, count(*) AS min_work, CAST(0 AS BIGINT) AS unexplained FROM sp JOIN edges ON edges.src = sp.id, (VALUES ('quota'), ('delta')) v(m) GROUP BY 1"))
+    def _adds_up(spark, sf_dir, name=_name):
+        """Relaxations less the minimum, less what the distribution explains: nothing is left."""
+        g, t, a, b = _traced(spark, sf_dir, name, *_MATCHED[name])
+        out = []
+        for method, r in (("quota", a), ("delta", b)):
+            trace = r.metrics.trace.drop("source")
+            told = metrics.overhead_distribution(trace, t).agg(F.coalesce(F.sum("y"), F.lit(0))).first()[0]
+            least = metrics.minimum_work(g, r.dist)
+            out.append((method, least, r.metrics.relaxations - least - told))
+        return spark.createDataFrame(out, "method string, min_work long, unexplained long")
 
 
 @_query("overhead_phase_rmat2")
 def overhead_phase_rmat2(spark, sf_dir):
-    g, t, _, b = _traced(spark, sf_dir, "rmat2")
+    _, t, _, b = _traced(spark, sf_dir, "rmat2")
     return metrics.overhead_phase(metrics.overhead_distribution(b.metrics.trace, t), 64)
 
 
@@ -414,10 +460,15 @@ def part_balance_worddoc(spark, sf_dir):
 
 @_query("table_parameters")
 def table_parameters(spark, sf_dir):
+    """Quota and width tuned on one source by the cost model, work and exchanges at another one; core and pruned share."""
     out = None
-    for name, q, d in (("custpart", 1 << 10, 32), ("rmat2", 1 << 10, 32)):
+    for name in ("custpart", "rmat1", "rmat2", "timeline"):
         g = _graph(spark, sf_dir, name)
-        one = pipeline.parameter_table(g, g.busiest(), q, d, 48, 8)
+        tuned, s = g.sample_sources(2)
+        scale = {"alpha": 0.02 * g.edges.count(), "beta": 1.0}
+        q, _ = pipeline.search_quota(g, tuned, (1 << 7, 1 << 10) if name == "timeline" else (1 << 8, 1 << 10, 1 << 12), "model", 8, **scale)
+        d, _ = pipeline.search_delta(g, tuned, (512, 4096) if name == "timeline" else (16, 64), "model", **scale)
+        one = pipeline.parameter_table(g, s, q, d, 48, 8)
         out = one if out is None else out.union(one)
     return out
 
@@ -506,20 +557,20 @@ def repair_remove_custpart(spark, sf_dir):
 
 @_query("stream_insert_timeline")
 def stream_insert_timeline(spark, sf_dir):
-    """Edges of the conversation graph arrive as files; distances follow them batch by batch."""
+    """Edges of the event graph arrive as files; distances follow them batch by batch."""
     stages = Stages(spark, "arrivals")
-    g = _graph(spark, sf_dir, "dialog")
+    g = _graph(spark, sf_dir, "timeline")
     edges = g.undirected
-    first = WeightedGraph.from_edges(edges.where("src % 2 = 0"), vertices=g.vertices).stored(stages)
+    first = WeightedGraph.from_edges(edges.where("src % 8 <> 3"), vertices=g.vertices).stored(stages)
     s = g.busiest()
     folder = f"{stages.base}/incoming"
-    edges.where("src % 2 <> 0").repartition(2).write.parquet(folder)
+    edges.where("src % 8 = 3").repartition(2).write.parquet(folder)
     live = incremental.LiveDistances(first, s)
     live.follow(incremental.edge_stream(spark, folder), f"{stages.base}/progress").awaitTermination()
     return live.dist.select("id", "dist")
 
 
-ORACLE_SQL["stream_insert_timeline"] = sssp_sql("dialog")
+ORACLE_SQL["stream_insert_timeline"] = sssp_sql("timeline")
 
 _WINDOW = "SELECT time_bucket(INTERVAL '1 hour', ts) AS window_start, user_id, event_type, count(*) AS n, greatest((100 + count(*) // 2) // count(*), 1) AS w FROM events GROUP BY 1, 2, 3"
 
@@ -586,3 +637,118 @@ def edges_common(spark, sf_dir):
 def distance_smoothed(spark, sf_dir):
     d = _solved(spark, sf_dir, "custpart")[2].groupBy("dist").agg(F.count("*").alias("n"))
     return d.select("dist", F.sum("n").over(Window.orderBy("dist").rowsBetween(-2, 2)).alias("near"))
+
+
+# Joins, frames and functions around the measures.
+
+
+@_query("join_bucketed_custpart", _with("custpart", _distances(), last="SELECT src AS id, CAST(sum(w + dist) AS BIGINT) AS total FROM edges JOIN sp ON sp.id = src GROUP BY 1"))
+def join_bucketed_custpart(spark, sf_dir):
+    """Adjacency and distances bucketed alike: neither side is exchanged."""
+    g, _, d = _solved(spark, sf_dir, "custpart")
+    both = reports.bucketed(g.edges.withColumnRenamed("src", "id"), "id", 8, "adjacency").join(reports.bucketed(d.select("id", "dist"), "id", 8, "distances").hint("merge"), "id")
+    return both.groupBy("id").agg(F.sum(F.col("w") + F.col("dist")).alias("total"))
+
+
+for _how in ("shuffle_hash", "merge"):
+
+    @_query(f"join_{_how}_custpart", _with("custpart", _distances(), last="SELECT dst AS id, min(w + dist) AS cand FROM edges JOIN sp ON sp.id = src GROUP BY 1"))
+    def _hinted(spark, sf_dir, how=_how):
+        g, _, d = _solved(spark, sf_dir, "custpart")
+        both = reports.hinted_join(g.edges.withColumnRenamed("src", "id"), d.select("id", "dist"), "id", how)
+        return both.groupBy(F.col("dst").alias("id")).agg(F.min(F.col("w") + F.col("dist")).alias("cand"))
+
+
+@_query("pivot_segments", "SELECT c_nationkey, " + ", ".join(f"count(*) FILTER (WHERE c_mktsegment = '{x}') AS {x.lower()}" for x in ("AUTOMOBILE", "BUILDING", "HOUSEHOLD")) + " FROM customer GROUP BY 1")
+def pivot_segments(spark, sf_dir):
+    runs = table(spark, sf_dir, "customer").select(F.col("c_nationkey").alias("graph"), F.col("c_mktsegment").alias("method"), F.lit(1).cast("long").alias("syncs"))
+    wide = reports.by_method(runs, ["AUTOMOBILE", "BUILDING", "HOUSEHOLD"])
+    return wide.select(F.col("graph").alias("c_nationkey"), *(F.coalesce(x, F.lit(0)).alias(x.lower()) for x in ("AUTOMOBILE", "BUILDING", "HOUSEHOLD")))
+
+
+_AS_RUNS = "(SELECT c_mktsegment AS graph, c_nationkey AS method, c_custkey AS relaxations FROM customer)"
+
+
+def _as_runs(spark, sf_dir):
+    return table(spark, sf_dir, "customer").select(F.col("c_mktsegment").alias("graph"), F.col("c_nationkey").alias("method"), F.col("c_custkey").alias("relaxations"))
+
+
+@_query("grouping_sets_customers", f"SELECT graph, method, CAST(grouping(graph, method) AS BIGINT) AS level, count(*) AS runs, CAST(sum(relaxations) AS BIGINT) AS relaxations FROM {_AS_RUNS} GROUP BY GROUPING SETS ((graph), (method), ())")
+def grouping_sets_customers(spark, sf_dir):
+    return reports.grouping_sets(_as_runs(spark, sf_dir))
+
+
+@_query("cube_customers", f"SELECT graph, method, count(*) AS runs, CAST(sum(relaxations) AS BIGINT) AS relaxations FROM {_AS_RUNS} GROUP BY CUBE (graph, method)")
+def cube_customers(spark, sf_dir):
+    return reports.cube(_as_runs(spark, sf_dir))
+
+
+@_query("quantiles_custpart", _with("custpart", last="SELECT quantile_cont(w, 0.5) AS q50, quantile_cont(w, 0.9) AS q90, quantile_cont(w, 0.99) AS q99, count(DISTINCT w) AS \"distinct\", bool_and(w >= 0) AS none_negative, bool_or(w = 0) AS some_zero FROM und"))
+def quantiles_custpart(spark, sf_dir):
+    return reports.quantiles(workloads.graph(spark, sf_dir, "custpart").undirected, "w")
+
+
+@_query("ranks_degrees", _with("custpart", last="SELECT id, side, degree, round(cume_dist() OVER (PARTITION BY side ORDER BY degree), 9) AS cume, round(percent_rank() OVER (PARTITION BY side ORDER BY degree), 9) AS percent, CAST(ntile(4) OVER (PARTITION BY side ORDER BY degree, id) AS INTEGER) AS tile FROM (SELECT src AS id, src % 2 AS side, count(*) AS degree FROM edges GROUP BY 1)"))
+def ranks_degrees(spark, sf_dir):
+    d = workloads.graph(spark, sf_dir, "custpart").degrees.withColumn("side", F.col("id") % 2)
+    return reports.ranks(d, "side", "degree").withColumns({c: F.round(c, 9) for c in ("cume", "percent")})
+
+
+@_query("range_frame_events", "SELECT event_id, CAST(count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL '6 hours' PRECEDING AND CURRENT ROW) AS BIGINT) AS recent FROM events")
+def range_frame_events(spark, sf_dir):
+    return reports.recent(table(spark, sf_dir, "events"), "user_id", "ts", 6 * 3600).select("event_id", "recent")
+
+
+@_query("edges_left_over", f"SELECT w FROM ({workloads.EDGE_SQL['rmat1']}) EXCEPT ALL SELECT w FROM ({workloads.EDGE_SQL['rmat2']})")
+def edges_left_over(spark, sf_dir):
+    return reports.only_in(*(workloads.graph(spark, sf_dir, n).undirected.select("w") for n in ("rmat1", "rmat2")))
+
+
+@_query("map_profile_events", "SELECT user_id, CAST(count(*) AS INTEGER) AS kinds, string_agg(event_type || '=' || n, ',' ORDER BY event_type) AS text FROM (SELECT user_id, event_type, count(*) AS n FROM events WHERE event_type IS NOT NULL GROUP BY 1, 2) GROUP BY 1")
+def map_profile_events(spark, sf_dir):
+    return reports.profile(table(spark, sf_dir, "events"), "user_id", "event_type").select("user_id", F.size("counts").alias("kinds"), "text")
+
+
+@_query("json_weights_events", "SELECT user_id, CAST(sum(CAST(json_extract_string(props, '$.k') AS BIGINT) + 1) AS BIGINT) AS total FROM events GROUP BY 1")
+def json_weights_events(spark, sf_dir):
+    return reports.json_weight(table(spark, sf_dir, "events"), "props", "k").groupBy("user_id").agg(F.sum("w").alias("total"))
+
+
+@_query("neighbours_nearest", _with("custpart", last="SELECT id, CAST(place - 1 AS INTEGER) AS place, dst, w FROM (SELECT src AS id, dst, w, row_number() OVER (PARTITION BY src ORDER BY w, dst) AS place FROM edges WHERE src % 50 = 0) WHERE place <= 3"))
+def neighbours_nearest(spark, sf_dir):
+    g = workloads.graph(spark, sf_dir, "custpart")
+    return reports.neighbours(g, g.vertices.where("id % 50 = 0"), 3)
+
+
+@_query("path_recursive", ORACLE_SQL["path_to_target"])
+def path_recursive(spark, sf_dir):
+    g = _graph(spark, sf_dir, "custpart")
+    t = trees.build(g, g.busiest())
+    return reports.walk_sql(t, t.orderBy(F.desc("dist"), F.desc("id")).first()["id"])
+
+
+@_query("path_walker", _tree_sql("rmat1", last="SELECT hops AS step, count(*) AS n FROM (SELECT unnest(range(0, hops + 1)) AS hops FROM tree) GROUP BY 1").replace("SELECT hops AS step", "SELECT CAST(hops AS INTEGER) AS step"))
+def path_walker(spark, sf_dir):
+    """All paths of the tree through a table function: how many have so many steps."""
+    g = _graph(spark, sf_dir, "rmat1")
+    reports.register_walk(spark)
+    trees.paths(trees.build(g, g.busiest())).createOrReplaceTempView("walked_paths")
+    return spark.sql("SELECT w.step, count(*) AS n FROM walked_paths, LATERAL walk_path(path) w GROUP BY w.step")
+
+
+@_query("log_sum_weights", _with("custpart", last="SELECT src AS id, round(ln(sum(exp(w / 64.0))), 6) AS log_sum FROM edges GROUP BY 1"))
+def log_sum_weights(spark, sf_dir):
+    e = workloads.graph(spark, sf_dir, "custpart").edges.select(F.col("src").alias("id"), (F.col("w") / 64).alias("x"))
+    return reports.log_sums(e, "id", "x").select("id", F.round("log_sum", 6).alias("log_sum"))
+
+
+@_query("weights_portable", ORACLE_SQL["weights_uniform"])
+def weights_portable(spark, sf_dir):
+    return workloads.graph(spark, sf_dir, "partattr").undirected.select(F.col("src").alias("a"), F.col("dst").alias("b"), reports.portable_weight()("src", "dst").alias("w"))
+
+
+@_query("sssp_custpart_cost", _with("custpart", _distances(weight="(2 * e.w + e.src % 3 + e.dst % 3)"), last="SELECT id, dist FROM sp"))
+def sssp_custpart_cost(spark, sf_dir):
+    """A cost of the user's own in place of the weight."""
+    g = reports.with_cost(_graph(spark, sf_dir, "custpart"), 2 * F.col("w") + F.col("src") % 3 + F.col("dst") % 3).stored(Stages(spark, "cost"), check=True)
+    return quota.sssp(g, g.busiest(), quota=1 << 10).dist.select("id", "dist")

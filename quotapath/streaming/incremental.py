@@ -12,27 +12,57 @@ from ..plans.stages import Stages
 
 
 class LiveDistances:
-    """Distances from one source over edges that arrive in batches: inserts and lower weights only.
+    """Distances from one source over edges that arrive in batches.
 
-    Each batch is a repair of the stored distances.  A batch that is played again changes nothing.
+    Inserts and lower weights are a repair of the stored distances; rows with ``op`` "remove" are edges that
+    go (a higher weight is a removal and an insert).  Graph and distances are tables with the number of the batch they
+    include, written before it counts as done: a batch that is played again changes nothing, also after a
+    restart with ``folder``.
     """
 
-    def __init__(self, graph: WeightedGraph, source: int):
+    def __init__(self, graph: WeightedGraph, source: int, folder: str | None = None):
+        """``folder``: where states are kept, and taken up from if there are any; else a folder of this run."""
+        self.spark, self.source, self.name = graph.spark, source, graph.name
         self.stages = Stages(graph.spark, "live")
-        self.source, self.graph = source, graph.stored(self.stages)
-        self.dist = self.stages.write(baselines.chaotic(self.graph, source).dist.select("id", "dist"), "dist")[0]
-        self.done: set[int] = set()
+        self.folder = folder or f"{self.stages.base}/states"
         self.relaxations = 0
+        self.done = self._latest()
+        if self.done is None:
+            self._keep(-1, graph, baselines.chaotic(graph.stored(self.stages), source).dist)
+        self._load()
+
+    def _latest(self) -> int | None:
+        """Number of the last whole state: its mark is written after its tables."""
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/done")
+        fs = path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        names = [f.getPath().getName() for f in fs.listStatus(path)] if fs.exists(path) else []
+        return max((int(n) for n in names if n.lstrip("-").isdigit()), default=None)
+
+    def _keep(self, batch_id: int, graph: WeightedGraph, dist: DataFrame) -> None:
+        graph.edges.write.mode("overwrite").parquet(f"{self.folder}/{batch_id}/edges")
+        dist.select("id", "dist").write.mode("overwrite").parquet(f"{self.folder}/{batch_id}/dist")
+        self.spark.range(1).write.mode("overwrite").parquet(f"{self.folder}/done/{batch_id}")
+        self.done = batch_id
+
+    def _load(self) -> None:
+        read = lambda t: self.spark.read.parquet(f"{self.folder}/{self.done}/{t}")
+        self.graph, self.dist = WeightedGraph(read("edges"), name=self.name), read("dist")
 
     def apply(self, batch: DataFrame, batch_id: int) -> None:
-        """For ``foreachBatch``: batch has ``(src, dst, w)``."""
-        if batch_id in self.done:
+        """For ``foreachBatch``: batch has ``(src, dst, w)`` and maybe ``op``."""
+        if batch_id <= self.done:
             return
-        batch = self.stages.write(batch.select("src", "dst", "w"), "batch")[0]
-        self.graph, out = repair.insert_edges(self.graph, batch, self.dist, self.source)
-        self.dist = self.stages.write(out.dist.select("id", "dist"), "dist")[0]
-        self.relaxations += out.metrics.relaxations
-        self.done.add(batch_id)
+        op = F.coalesce("op", F.lit("insert")) if "op" in batch.columns else F.lit("insert")
+        batch = self.stages.write(batch.select("src", "dst", "w", op.alias("op")), "batch")[0]
+        graph, dist = self.graph, self.dist
+        for kind, change in (("remove", repair.remove_edges), ("insert", repair.insert_edges)):
+            rows = batch.where(F.col("op") == kind)
+            if rows.take(1):
+                graph, out = change(graph, rows.select("src", "dst", "w"), dist, self.source)
+                dist = self.stages.write(out.dist.select("id", "dist"), "dist")[0]
+                self.relaxations += out.metrics.relaxations
+        self._keep(batch_id, graph, dist)
+        self._load()
 
     def follow(self, edges: DataFrame, checkpoint: str):
         """Start a query over a stream of edges; one batch at a time, until what is there now is read."""
@@ -43,6 +73,18 @@ def edge_stream(spark: SparkSession, path: str, schema: str = "src long, dst lon
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(path)
 
 
+def rate_edges(spark: SparkSession, vertices: int, rows_per_second: int = 100) -> DataFrame:
+    """An endless stream of generated edges among so many vertices, for load tests."""
+    made = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    pick = lambda seed: F.pmod(F.xxhash64("value", F.lit(seed)), F.lit(vertices))
+    return made.select(pick(1).alias("src"), pick(2).alias("dst"), (F.pmod(F.xxhash64("value", F.lit(3)), F.lit(256)) + 1).alias("w"), F.col("timestamp").alias("ts"))
+
+
+def late_rows(query) -> int:
+    """Rows that a query has dropped so far as later than its watermark."""
+    return sum(s["numRowsDroppedByWatermark"] for p in query.recentProgress for s in p["stateOperators"])
+
+
 def windowed_edges(events: DataFrame, width: str = "1 hour", slide: str | None = None, late: str | None = None) -> DataFrame:
     """Activity of a user and an event type in each tumbling (or sliding) window, as weights 100 / count.
 

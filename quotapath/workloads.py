@@ -6,6 +6,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -79,9 +81,10 @@ def worddoc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def rmat(kind: int):
     def build(spark: SparkSession, sf_dir: str, scale: int | None = None) -> DataFrame:
-        return generators.rmat(spark, scale or (8 if sf_dir.rstrip("/").endswith("sf0.001") else 11), kind)
+        # About as many vertices as there are parts: generated graphs grow with the tables.
+        return generators.rmat(spark, scale or max(1, round(math.log2(max(2, table(spark, sf_dir, "part").count())))), kind)
 
-    build.__doc__ = f"Recursive-quadrant graph of type {kind}."
+    build.__doc__ = f"Recursive-quadrant graph of type {kind}; scale: log2 of the vertices."
     return build
 
 
