@@ -5,6 +5,8 @@ from __future__ import annotations
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -111,16 +113,14 @@ def register_walk(spark) -> None:
     spark.udtf.register("walk_path", WalkPath)
 
 
-def log_sum(values):
-    """Grouped aggregate of pandas series: log of the sum of exponentials, without overflow."""
-    import numpy as np
-
+def log_sum(values: pd.Series) -> float:
+    """Grouped aggregate: log of the sum of exponentials, without overflow."""
     top = values.max()
     return float(top + np.log(np.exp(values - top).sum())) if len(values) else None
 
 
 def log_sums(df: DataFrame, by: str, column: str) -> DataFrame:
-    return df.groupBy(by).agg(F.pandas_udf(log_sum, "double", F.PandasUDFType.GROUPED_AGG)(F.col(column).cast("double")).alias("log_sum"))
+    return df.groupBy(by).agg(F.pandas_udf(log_sum, "double")(F.col(column).cast("double")).alias("log_sum"))
 
 
 def portable_weight(low: int = 1, high: int = 256):

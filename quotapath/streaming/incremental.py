@@ -22,7 +22,7 @@ class LiveDistances:
 
     def __init__(self, graph: WeightedGraph, source: int, folder: str | None = None):
         """``folder``: where states are kept, and taken up from if there are any; else a folder of this run."""
-        self.spark, self.source, self.name = graph.spark, source, graph.name
+        self.spark, self.source, self.given = graph.spark, source, graph
         self.stages = Stages(graph.spark, "live")
         self.folder = folder or f"{self.stages.base}/states"
         self.relaxations = 0
@@ -46,7 +46,7 @@ class LiveDistances:
 
     def _load(self) -> None:
         read = lambda t: self.spark.read.parquet(f"{self.folder}/{self.done}/{t}")
-        self.graph, self.dist = WeightedGraph(read("edges"), name=self.name), read("dist")
+        self.graph, self.dist = self.given.with_edges(read("edges")), read("dist")
 
     def apply(self, batch: DataFrame, batch_id: int) -> None:
         """For ``foreachBatch``: batch has ``(src, dst, w)`` and maybe ``op``."""

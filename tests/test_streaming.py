@@ -1,6 +1,7 @@
 """Streams against the same rows as tables."""
 
 import datetime
+import os
 
 import pytest
 from pyspark.sql import functions as F
@@ -73,3 +74,36 @@ def test_asof(spark):
     right = spark.createDataFrame([(1, 10, "a"), (1, 15, "b"), (3, 1, "c")], "k long, u long, v string")
     assert rows(relational.asof_join(left, right, "k", "t", "u", "v")) == sorted([(1, 10, "a"), (1, 20, "b"), (2, 5, None), (1, 9, None)], key=repr)
     assert rows(relational.asof_join(left, right, "k", "t", "u", "v", strict=True)) == sorted([(1, 10, None), (1, 20, "b"), (2, 5, None), (1, 9, None)], key=repr)
+
+
+def test_live_distances_survive_a_restart(spark, tmp_path):
+    """A new object over the same folder goes on from the last whole state; a replayed batch changes nothing."""
+    edges = [(0, 1, 5), (1, 2, 5), (2, 3, 1)]
+    g = WeightedGraph.from_edges(spark.createDataFrame(edges, "src long, dst long, w long"))
+    folder = f"file://{tmp_path}/live"
+    batch = spark.createDataFrame([(0, 2, 3, "insert"), (2, 3, 0, "remove"), (3, 9, 2, None), (1, 9, 1, "insert")], "src long, dst long, w long, op string")
+    first = incremental.LiveDistances(g, 0, folder)
+    first.apply(batch, 0)
+    want = {0: 0, 1: 5, 2: 3, 9: 6, 3: 8}
+    assert {r["id"]: r["dist"] for r in first.dist.collect()} == want
+    again = incremental.LiveDistances(g, 0, folder)
+    assert again.done == 0
+    again.apply(batch, 0)
+    assert {r["id"]: r["dist"] for r in again.dist.collect()} == want and again.relaxations == 0
+    again.apply(spark.createDataFrame([(0, 9, 1)], "src long, dst long, w long"), 1)
+    assert {r["id"]: r["dist"] for r in incremental.LiveDistances(g, 0, folder).dist.collect()} == {0: 0, 1: 2, 2: 3, 9: 1, 3: 3}
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    for k, start in enumerate((0, 50, 51, 0)):  # the last file holds events that are hours late
+        rows_ = [(i, T0 + datetime.timedelta(hours=start, minutes=i), 1, "a") for i in range(5)]
+        spark.createDataFrame(rows_, EVENTS).coalesce(1).write.parquet(str(tmp_path / f"{k}"))
+        (tmp_path / "e").mkdir(exist_ok=True)
+        (one,) = (tmp_path / f"{k}").glob("part-*")
+        one.rename(tmp_path / "e" / f"{k}.parquet")
+        os.utime(tmp_path / "e" / f"{k}.parquet", (1_700_000_000 + k, 1_700_000_000 + k))  # read in this order
+    stream = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).option("latestFirst", "false").parquet(str(tmp_path / "e"))
+    q = incremental.windowed_edges(stream, late="1 hour").writeStream.format("memory").queryName("late").outputMode("append").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert incremental.late_rows(q) >= 1  # five events fall into one or two windows
+    assert incremental.rate_edges(spark, 10).isStreaming
