@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import itertools
+import heapq
 import re
 from itertools import chain
 
@@ -137,16 +137,25 @@ class MergeReplay:
         return out
 
     def encode_alone(self, piece: bytes) -> tuple[int, ...]:
-        """One piece, one merge at a time: the leftmost pair of the lowest rank."""
+        """One piece, one merge at a time: the leftmost pair of the lowest rank, from a heap of (rank, position)."""
         sym = self.byte[np.frombuffer(piece, np.uint8)].tolist()
-        while len(sym) > 1:
-            made = [self.pair.get(a << 24 | b, -1) for a, b in itertools.pairwise(sym)]
-            some = [r for r in made if r >= 0]
-            if not some:
-                break
-            k = made.index(min(some))
-            sym[k : k + 2] = [made[k]]
-        return tuple(sym)
+        n = len(sym)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        made = lambda p: self.pair.get(sym[p] << 24 | sym[after[p]], -1) if after[p] < n else -1
+        heap = [(r, p) for p in range(n) if (r := made(p)) >= 0]
+        heapq.heapify(heap)
+        while heap:
+            r, p = heapq.heappop(heap)
+            if sym[p] < 0 or made(p) != r:  # merged since, or its neighbour was
+                continue
+            q = after[p]
+            sym[p], sym[q], after[p] = r, -1, after[q]
+            if after[p] < n:
+                before[after[p]] = p
+            for x in (before[p], p):
+                if x >= 0 and (again := made(x)) >= 0:
+                    heapq.heappush(heap, (again, x))
+        return tuple(x for x in sym if x >= 0)
 
 
 class Encoder:

@@ -57,3 +57,12 @@ def test_encode_then_decode(edges):
     enc = bpe.encode(edges, PATH, _tokenizer_assets.PATTERN)
     got = sorted((r.doc_id, bytes(r.bytes)) for r in bpe.decode(enc, PATH).collect())
     assert got == sorted((r.doc_id, (r.text or "").encode()) for r in edges.collect())
+
+
+def test_one_piece_alone(library):
+    replay = bpe.MergeReplay(bpe.read_ranks(PATH))
+    rng = random.Random(5)
+    for n in (0, 1, 2, 7, 40, 500):
+        piece = "".join(rng.choice("abehnrst") for _ in range(n)).encode()
+        assert list(replay.encode_alone(piece)) == library.encode_ordinary(piece.decode())
+    assert len(replay.encode_alone(b"x" * 200_000)) < 200_000  # in no quadratic time
