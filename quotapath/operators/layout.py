@@ -24,13 +24,17 @@ class Layout:
     copies: DataFrame | None = None
 
 
-def _hashed(graph: WeightedGraph, parts: int) -> DataFrame:
-    return graph.vertices.join(graph.degrees, "id", "left").select("id", F.pmod(F.xxhash64("id"), F.lit(parts)).cast("int").alias("part"), F.coalesce("degree", F.lit(0)).alias("degree"))
+def _sized(graph: WeightedGraph) -> DataFrame:
+    return graph.vertices.join(graph.degrees, "id", "left").select("id", F.coalesce("degree", F.lit(0)).cast("long").alias("degree"))
 
 
-def _chunked(graph: WeightedGraph, parts: int, key) -> DataFrame:
+def _hashed(sized: DataFrame, parts: int) -> DataFrame:
+    return sized.select("id", F.pmod(F.xxhash64("id"), F.lit(parts)).cast("int").alias("part"), "degree")
+
+
+def _chunked(sized: DataFrame, parts: int, key) -> DataFrame:
     """Consecutive chunks of the vertices in the order of ``key``, cut where a share of the edges is full."""
-    v = graph.vertices.join(graph.degrees, "id", "left").select("id", F.coalesce("degree", F.lit(0)).cast("long").alias("degree")).withColumn("_key", key)
+    v = sized.withColumn("_key", key)
     v = v.withColumn("_size", F.greatest("degree", F.lit(1).cast("long")))
     summed = running(v, ["_key", "id"], "_size", "_upto")
     total = v.agg(F.sum("_size")).first()[0] or 1
@@ -86,17 +90,20 @@ def build(graph: WeightedGraph, parts: int, strategy: str = "permuted", split_th
     stages = Stages(graph.spark, "layout")
     copies = None
     if split_threshold is not None:
-        owners = _hashed(graph, parts) if affinity else None
+        owners = _hashed(_sized(graph), parts) if affinity else None
         graph, copies = split_hubs(graph, split_threshold, parts, owners, affinity)
+    sized = _sized(graph)
+    if copies is not None:  # they have their places; the others share out what is left, which is as much on each part
+        home = copies.select(F.col("copy").alias("id"), "part")
+        placed, sized = sized.join(home, "id").select("id", "part", "degree"), sized.join(home, "id", "left_anti")
     if strategy == "hash":
-        owners = _hashed(graph, parts)
+        owners = _hashed(sized, parts)
     elif strategy in ("permuted", "block"):
-        owners = _chunked(graph, parts, F.md5(F.concat(F.lit(f"{seed}-"), F.col("id").cast("string"))) if strategy == "permuted" else F.lit(0))
+        owners = _chunked(sized, parts, F.md5(F.concat(F.lit(f"{seed}-"), F.col("id").cast("string"))) if strategy == "permuted" else F.lit(0))
     else:
         raise ValueError(f"unknown strategy {strategy}")
     if copies is not None:
-        home = copies.select(F.col("copy").alias("id"), F.col("part").alias("_home"))
-        owners = owners.join(home, "id", "left").select("id", F.coalesce("_home", "part").alias("part"), "degree")
+        owners = owners.unionByName(placed)
     owners = stages.write(owners, "owners")[0]
     a = owners.select(F.col("id").alias("src"), "part")
     b = owners.select(F.col("id").alias("dst"), F.col("part").alias("dst_part"))

@@ -26,7 +26,7 @@ def con():
 
 @pytest.mark.parametrize("name", SOME)
 def test_query_equals_its_sql(spark, con, name):
-    # The generated graphs have their scale from the folder's name, the SQL has that of sf0.01.
+    # The generated graphs have their scale from the number of parts, the SQL has that of sf0.01.
     if name == "rmat2_edges":
         con_rows = con.sql(queries.ORACLE_SQL[name]).fetchall()
         assert sorted(con_rows) == sorted(tuple(r) for r in queries.QUERIES[name](spark, "/root/testdata/sf0.01").collect())
@@ -55,3 +55,16 @@ def test_imports_without_the_training_data_part(tmp_path):
     subprocess.run(["rm", "-rf", tmp_path / "quotapath/llm"], check=True)
     out = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()), any(k.startswith('op') for k in e.queries()))"], cwd=tmp_path, capture_output=True, text=True, check=True)
     assert out.stdout.split()[-1] == "False"
+
+
+def test_the_rest_passes_without_the_training_data_part(tmp_path):
+    """With both llm folders and the pipeline gone, all other tests are found, and the hand-computed ones pass."""
+    root = Path(entry.__file__).parent
+    for item in ("quotapath", "tests", "__spark_entry__.py", "bench.py"):
+        subprocess.run(["cp", "-r", root / item, tmp_path], check=True)
+    subprocess.run(["rm", "-rf", tmp_path / "quotapath/llm", tmp_path / "tests/llm"], check=True)
+    run = lambda *a: subprocess.run([sys.executable, "-m", "pytest", "-q", "-p", "no:cacheprovider", *a], cwd=tmp_path, capture_output=True, text=True, check=False)
+    found = run("--collect-only", "tests")
+    assert found.returncode == 0, found.stdout[-500:]
+    got = run("tests/test_engine.py", "-k", "measures_by_hand or pruning_by_hand or layouts")
+    assert got.returncode == 0 and "3 passed" in got.stdout, got.stdout[-500:]
