@@ -1,9 +1,9 @@
 """Headline queries, timed: prints one JSON line.
 
 ``BENCH_SF_DIR`` (tables, default sf0.1) and ``BENCH_CPUS`` (threads, default 8) choose where and how.
-Quota and bucket width are tuned on one source by the cost model and measured on another one; layouts, cores and
-pruning are made once a graph and timed apart, as solving and repair are what repeats.  Scaling over
-cores runs this file again with fewer threads.  ``BENCH_FULL=1`` adds the sweeps over quotas and parts.
+Layouts, cores and pruning are made once a graph and timed apart, as solving and repair are what repeats.
+``BENCH_FULL=1`` tunes quota and bucket width on one source by the cost model before measuring on another one, and adds
+sweeps over quotas and parts, and scaling over cores, which runs this file again with fewer threads.
 """
 
 from __future__ import annotations
@@ -27,6 +27,9 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Vertices of generated graphs as a power of two: of the headline, of the scaling runs, and of weak scaling on one core.
 SCALE, STRONG, WEAK = 14, 13, 10
 GRAPHS = ("custpart", "rmat1", "rmat2")
+#: (quota, bucket width) as BENCH_FULL tuned them on 8 threads at sf0.1.
+TUNED = {"custpart": (1 << 14, 64), "rmat1": (1 << 12, 64), "rmat2": (1 << 12, 64)}
+FULL = bool(os.environ.get("BENCH_FULL"))
 
 
 def session() -> SparkSession:
@@ -89,11 +92,12 @@ def main() -> None:
         edges = g.edges.count()
         plan = timed(f"layout_{name}", lambda g=g: layout.build(g, parts))
         made = timed(f"core_{name}", lambda g=g: extract.prepare(g, 48, parts=parts))
-        # An exchange counts as much as a fortieth of the edges: as much work as the parts do in the time of one.
-        cost = {"objective": "model", "alpha": edges / 40, "beta": 1.0}
-        q, quotas = pipeline.search_quota(g, tuned, (1 << 10, 1 << 12, 1 << 14), parts=parts, **cost)
-        d, widths = pipeline.search_delta(g, tuned, (16, 64), **cost)
-        trends[f"tuned_{name}"] = {"quota": q, "delta": d, "quota_runs": [[r["value"], r["relaxations"], r["syncs"]] for r in quotas], "delta_runs": [[r["value"], r["relaxations"], r["syncs"]] for r in widths]}
+        q, d = TUNED[name]
+        if FULL:  # an exchange counts as much as a fortieth of the edges: as much work as the parts do in the time of one
+            cost = {"objective": "model", "alpha": edges / 40, "beta": 1.0}
+            q, quotas = pipeline.search_quota(g, tuned, (1 << 10, 1 << 12, 1 << 14), parts=parts, **cost)
+            d, widths = pipeline.search_delta(g, tuned, (16, 64), **cost)
+            trends[f"tuned_{name}"] = {"quota": q, "delta": d, "quota_runs": [[r["value"], r["relaxations"], r["syncs"]] for r in quotas], "delta_runs": [[r["value"], r["relaxations"], r["syncs"]] for r in widths]}
         a = run(f"quota_{name}", lambda: quota.sssp(g, s, quota=q, layout=plan))
         b = run(f"delta_{name}", lambda: baselines.delta_stepping(g, s, d))
         run(f"chaotic_{name}", lambda: baselines.chaotic(g, s))
@@ -125,7 +129,7 @@ def main() -> None:
             left = metrics.excess(a)
             trends["cost_model"] = {"predicted": round(pipeline.predicted_time(edges, left, q, parts, 3e-7, 0.04, 3e-7), 3), "measured": round(t, 3)}
 
-    if os.environ.get("BENCH_FULL"):
+    if FULL:
         for k in range(8, 17, 2):
             solved(f"sweep_quota_2^{k}", quota.sssp(g, s, quota=1 << k, layout=plan))
         for w in (8, 32, 128):
@@ -136,13 +140,14 @@ def main() -> None:
             solved(f"pull_{pull}", extract.sssp(g, s, 48, pull_test=pull, prepared=made, quota=q))
     spark.stop()
     rows = []
-    for cores in [c for c in (1, 2, 4, 8) if c <= parts]:
+    for cores in [c for c in (1, 2, 4, 8) if c <= parts and FULL]:
         got = subprocess.run([sys.executable, __file__], env=os.environ | {"BENCH_SCALING": "1", "BENCH_CPUS": str(cores)}, capture_output=True, text=True, timeout=600, check=False)
         try:
             rows += [{"run": k, **v} for k, v in json.loads(got.stdout.strip().splitlines()[-1]).items()]
         except (IndexError, ValueError):
             rows.append({"cores": cores, "error": got.stderr[-200:]})
-    trends["scaling"] = rows
+    if rows:
+        trends["scaling"] = rows
     print(json.dumps({"metric": "headline_queries_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF.rstrip("/").rsplit("/", 1)[-1], "trends": trends}))
     sys.stdout.flush()
 
