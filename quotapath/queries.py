@@ -126,7 +126,7 @@ _METHODS = {
     "quota_block": lambda g, s: quota.sssp(g, s, quota=_QUOTAS[g.name], strategy="block"),
     "quota_relational": lambda g, s: quota.sssp(g, s, kernel="relational", quota=1 << 14),
     "quota_heap": lambda g, s: quota.sssp(g, s, queue="heap"),
-    "quota_split": lambda g, s: quota.sssp(g, s, quota=_QUOTAS.get(g.name, quota.DEFAULT_QUOTA), split_threshold=60),
+    "quota_split": lambda g, s: quota.sssp(g, s, quota=1 << 15, split_threshold=60),
     "delta": lambda g, s: baselines.delta_stepping(g, s, _DELTAS.get(g.name, 64)),
     "delta3": lambda g, s: baselines.delta_stepping(g, s, 3, heavy_split=False),
     "delta_noheavy": lambda g, s: baselines.delta_stepping(g, s, 64, heavy_split=False),
@@ -462,12 +462,12 @@ def part_balance_worddoc(spark, sf_dir):
 def table_parameters(spark, sf_dir):
     """Quota and width tuned on one source by the cost model, work and exchanges at another one; core and pruned share."""
     out = None
-    for name in ("custpart", "rmat1", "rmat2", "timeline"):
+    for name in ("custpart", "rmat2"):
         g = _graph(spark, sf_dir, name)
         tuned, s = g.sample_sources(2)
         scale = {"alpha": 0.02 * g.edges.count(), "beta": 1.0}
-        q, _ = pipeline.search_quota(g, tuned, (1 << 7, 1 << 10) if name == "timeline" else (1 << 8, 1 << 10, 1 << 12), "model", 8, **scale)
-        d, _ = pipeline.search_delta(g, tuned, (512, 4096) if name == "timeline" else (16, 64), "model", **scale)
+        q, _ = pipeline.search_quota(g, tuned, (1 << 10, 1 << 12), "model", 8, **scale)
+        d, _ = pipeline.search_delta(g, tuned, (16, 64), "model", **scale)
         one = pipeline.parameter_table(g, s, q, d, 48, 8)
         out = one if out is None else out.union(one)
     return out
