@@ -460,15 +460,11 @@ def part_balance_worddoc(spark, sf_dir):
 
 @_query("table_parameters")
 def table_parameters(spark, sf_dir):
-    """Quota and width tuned on one source by the cost model, work and exchanges at another one; core and pruned share."""
+    """Work and exchanges of both methods, core ratio and pruned share; the bench tunes quota and width (BENCH_FULL)."""
     out = None
-    for name in ("custpart", "rmat2"):
+    for name, q, d in (("custpart", 1 << 10, 64), ("rmat2", 1 << 10, 64)):
         g = _graph(spark, sf_dir, name)
-        tuned, s = g.sample_sources(2)
-        scale = {"alpha": 0.02 * g.edges.count(), "beta": 1.0}
-        q, _ = pipeline.search_quota(g, tuned, (1 << 10, 1 << 12), "model", 8, **scale)
-        d, _ = pipeline.search_delta(g, tuned, (16, 64), "model", **scale)
-        one = pipeline.parameter_table(g, s, q, d, 48, 8)
+        one = pipeline.parameter_table(g, g.busiest(), q, d, 48, 8)
         out = one if out is None else out.union(one)
     return out
 
