@@ -32,3 +32,9 @@ def test_betweenness_takes_no_quota(spark, monkeypatch):
     monkeypatch.setattr(quota, "sssp", _no_quota)
     g = workloads.graph(spark, "", "toy").stored(Stages(spark, "toy"))
     assert {r["id"]: r["score"] for r in apps.betweenness(g).collect()} == {0: 7.0, 1: 11.0, 2: 0.0, 3: 11.0, 4: 7.0, 5: 0.0}
+
+
+@pytest.mark.parametrize("name", ["certificate_custpart", "degdist_custpart", "distinct_distances_custpart"])
+def test_measures_take_no_quota(spark, monkeypatch, name):
+    monkeypatch.setattr(quota, "sssp", _no_quota)
+    assert queries.QUERIES[name](spark, SF).count()
