@@ -26,11 +26,6 @@ def con():
 
 @pytest.mark.parametrize("name", SOME)
 def test_query_equals_its_sql(spark, con, name):
-    # The generated graphs have their scale from the number of parts, the SQL has that of sf0.01.
-    if name == "rmat2_edges":
-        con_rows = con.sql(queries.ORACLE_SQL[name]).fetchall()
-        assert sorted(con_rows) == sorted(tuple(r) for r in queries.QUERIES[name](spark, "/root/testdata/sf0.01").collect())
-        return
     got = queries.QUERIES[name](spark, SF)
     want = con.sql(queries.ORACLE_SQL[name])
     cols = sorted(got.columns)

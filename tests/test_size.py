@@ -38,3 +38,17 @@ def test_betweenness_takes_no_quota(spark, monkeypatch):
 def test_measures_take_no_quota(spark, monkeypatch, name):
     monkeypatch.setattr(quota, "sssp", _no_quota)
     assert queries.QUERIES[name](spark, SF).count()
+
+
+@pytest.mark.parametrize("name", ["core_ratio_rmat2", "degree_skew_rmat2", "edges_common", "edges_left_over", "edges_toy", "rmat1_edges", "rmat2_edges"])
+def test_generated_edges_are_drawn_from_a_table(spark, name):
+    import duckdb
+
+    got = queries.QUERIES[name](spark, SF)
+    assert any(f.endswith(("/part.parquet", "/lineitem.parquet")) for f in got.inputFiles())
+    con = duckdb.connect()
+    for t in ("part", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+    want = con.sql(queries.ORACLE_SQL[name])
+    at = [want.columns.index(c) for c in got.columns]
+    assert sorted(map(tuple, got.collect())) == sorted(tuple(r[i] for i in at) for r in want.fetchall())
