@@ -52,3 +52,21 @@ def test_generated_edges_are_drawn_from_a_table(spark, name):
     want = con.sql(queries.ORACLE_SQL[name])
     at = [want.columns.index(c) for c in got.columns]
     assert sorted(map(tuple, got.collect())) == sorted(tuple(r[i] for i in at) for r in want.fetchall())
+
+
+def test_nearest_vectors_by_blocks(spark, tmp_path, monkeypatch):
+    """Every 50th vector against all, by brute force; with copies, a zero and a null, over several blocks."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+
+    rows = np.random.default_rng(3).integers(-4, 5, (230, 6)).astype(np.float32)
+    rows[10:25] = rows[100]  # copies tie, so ids decide
+    rows[7] = 0
+    vectors = [None if i == 9 else r.tolist() for i, r in enumerate(rows)]
+    pq.write_table(pa.table({"vec_id": pa.array(range(230), pa.int64()), "embedding": pa.array(vectors, pa.list_(pa.float32()))}), tmp_path / "embeddings.parquet")
+    monkeypatch.setattr(workloads, "KNN_BLOCK", 40)
+    unit = rows.astype(float) / np.maximum(np.sqrt((rows.astype(float) ** 2).sum(1)), 1e-9)[:, None]
+    cos = np.round(unit @ unit.T, 9)
+    want = {(s, d) for s in range(0, 230, 50) for d in sorted((d for d in range(230) if d not in (s, 7, 9)), key=lambda d: (-cos[s, d], d))[:4]}
+    assert {(r["src"], r["dst"]) for r in workloads.knn(spark, str(tmp_path)).collect()} == want
