@@ -14,6 +14,7 @@ import re
 from collections import Counter
 from urllib.parse import urlsplit
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -25,9 +26,8 @@ from .common import arrow_map, batch, small_side, stage_table
 UPPER, DEEPEST = 4, 100
 #: Nodes that a page may have to be a layout's reference, unless all have more.
 REFERENCE = 128
-#: A reference keeps so many nodes, level by level, and so many children of a node at both ends: aligning a page
-#: takes time in proportion to it.  What stands further inside is never template.
-REFERENCE_NODES, REFERENCE_ENDS = 1024, 32
+#: Lists of children whose lengths multiply to more are aligned by rows of an array: whole, with the same size of the matching.
+SMALL_TABLE = 64 * 64
 #: Reference pages are broadcast up to so many bytes; beyond it they are joined by host.
 REFERENCE_BYTES = 16 << 20
 #: Longer class attributes are known by their hash.
@@ -310,15 +310,7 @@ class Shape:
         self.size = 1 + sum(c.size for c in self.children)
 
     def trimmed(self) -> Shape:
-        """This shape as a reference."""
-        left, level = REFERENCE_NODES, [self]
-        while level:
-            for s in level:
-                if len(s.children) > 2 * REFERENCE_ENDS:
-                    s.children = s.children[:REFERENCE_ENDS] + s.children[-REFERENCE_ENDS:]
-                s.children = s.children[: max(0, left)]
-                left -= len(s.children)
-            level = [c for s in level for c in s.children]
+        """This shape as a reference: whole, nothing of it is cut."""
         return self
 
     def layout(self) -> int:
@@ -330,6 +322,95 @@ class Shape:
         return _mark("", _DIGITS.sub("", "\n".join(sorted(found)))) | 1
 
 
+class _LongLists:
+    """Children of two nodes aligned by rows of an array, in memory of the root of the rows times their length.
+
+    Equal children at both ends are matched first: no other partner gives either of them more, so some
+    largest matching has these pairs.  ``size`` gives the matching of two nodes.
+    """
+
+    def __init__(self, size):
+        self.size, self.kinds, self.known, self.totals, self.vectors = size, {}, {}, {}, {}
+
+    def kind(self, s: Shape) -> int:
+        """Equal for trees of the same labels in the same places."""
+        if (k := self.known.get(id(s))) is None:
+            k = self.known[id(s)] = self.kinds.setdefault((s.label, *map(self.kind, s.children)), len(self.kinds))
+        return k
+
+    def _cut(self, x: Shape, y: Shape) -> tuple[int, int]:
+        a, b = [self.kind(c) for c in x.children], [self.kind(c) for c in y.children]
+        short = min(len(a), len(b))
+        head = next((i for i in range(short) if a[i] != b[i]), short)
+        return head, next((i for i in range(short - head) if a[-1 - i] != b[-1 - i]), short - head)
+
+    def _gains(self, c: Shape, firsts: list[Shape], which: np.ndarray) -> np.ndarray:
+        k = self.kind(c)
+        if (row := self.vectors.get(k)) is None:
+            if len(self.vectors) >= 64:
+                self.vectors.clear()
+            each = []
+            for d in firsts:
+                pair = k, self.kind(d)
+                if (one := self.totals.get(pair)) is None:
+                    one = self.totals[pair] = c.size if pair[0] == pair[1] else self.size(c, d)
+                each.append(one)
+            row = self.vectors[k] = np.array(each, np.int64)
+        return row[which]
+
+    def solve(self, x: Shape, y: Shape, pairs: list | None = None) -> int:
+        """Size of a largest matching of the children; ``pairs`` gets it."""
+        head, tail = self._cut(x, y)
+        n, m = len(x.children) - tail, len(y.children) - tail
+        same = [*range(head)], [*range(head)]
+        same = same[0] + [*range(n, n + tail)], same[1] + [*range(m, m + tail)]
+        total = sum(x.children[i].size for i in same[0])
+        if pairs is not None:
+            pairs += [(x.children[i], y.children[j]) for i, j in zip(*same, strict=True)]
+        rows, cols = x.children[head:n], y.children[head:m]
+        if not rows or not cols:
+            return total
+        _, at, which = np.unique([self.kind(d) for d in cols], return_index=True, return_inverse=True)
+        firsts = [cols[i] for i in at.tolist()]
+        self.vectors.clear()  # they are of these columns
+
+        def following(last, c):
+            row = np.zeros_like(last)
+            np.maximum.accumulate(np.maximum(last[1:], last[:-1] + self._gains(c, firsts, which)), out=row[1:])
+            return row
+
+        # Sizes of inner lists are asked for first: they use the vectors too.
+        for c in {self.kind(c): c for c in rows}.values():
+            for d in firsts:
+                pair = self.kind(c), self.kind(d)
+                if pair not in self.totals:
+                    self.totals[pair] = c.size if pair[0] == pair[1] else self.size(c, d)
+        self.vectors.clear()
+        step = max(1, int(len(rows) ** 0.5))
+        last, held = np.zeros(len(cols) + 1, np.int64), []
+        for i, c in enumerate(rows):
+            if pairs is not None and i % step == 0:
+                held.append(last)
+            last = following(last, c)
+        total += int(last[-1])
+        j = len(cols)
+        for block in reversed(range(len(held))):
+            low = block * step
+            table = [held[block]]
+            for c in rows[low : low + step]:
+                table.append(following(table[-1], c))
+            i = len(table) - 1
+            while i and j:
+                if table[i][j] == table[i - 1][j]:
+                    i -= 1
+                elif table[i][j] == table[i][j - 1]:
+                    j -= 1
+                else:
+                    i, j = i - 1, j - 1
+                    pairs.append((rows[low + i], cols[j]))
+        return total
+
+
 def match_trees(a: Shape, b: Shape, pairs: list[tuple[Shape, Shape]] | None = None) -> int:
     """Size of a largest top-down matching that keeps order and labels; ``pairs`` gets its nodes."""
     memo: dict[tuple[int, int], list[list[int]]] = {}
@@ -339,8 +420,15 @@ def match_trees(a: Shape, b: Shape, pairs: list[tuple[Shape, Shape]] | None = No
             return 0
         if not x.children or not y.children:
             return 1
+        if len(x.children) * len(y.children) > SMALL_TABLE:
+            if (known := sizes.get((id(x), id(y)))) is None:
+                known = sizes[id(x), id(y)] = 1 + long.solve(x, y)
+            return known
         return 1 + table(x, y)[-1][-1]
 
+    sizes: dict[tuple[int, int], int] = {}
+    long = _LongLists(size)
+
     def table(x: Shape, y: Shape) -> list[list[int]]:
         if (known := memo.get((id(x), id(y)))) is not None:
             return known
@@ -365,7 +453,9 @@ def match_trees(a: Shape, b: Shape, pairs: list[tuple[Shape, Shape]] | None = No
         while work:
             x, y = work.pop()
             pairs.append((x, y))
-            if x.children and y.children:
+            if len(x.children) * len(y.children) > SMALL_TABLE:
+                long.solve(x, y, work)
+            elif x.children and y.children:
                 t, i, j = table(x, y), len(x.children), len(y.children)
                 while i and j:
                     if t[i][j] == t[i - 1][j]:
@@ -375,6 +465,7 @@ def match_trees(a: Shape, b: Shape, pairs: list[tuple[Shape, Shape]] | None = No
                     else:
                         i, j = i - 1, j - 1
                         work.append((x.children[i], y.children[j]))
+    long.size = None
     memo.clear()  # the two functions above hold each other, and with them the tables
     return total
 
@@ -427,7 +518,7 @@ def templates(pages: DataFrame, max_broadcast: int = MAX_BROADCAST) -> DataFrame
     """
     keyed = _hosts(pages, "html").withColumn("page", F.xxhash64("html"))
     refs = _references(keyed, max_broadcast)
-    shapes_of = lambda htmls: {s.layout(): s.trimmed() for s in (Shape(parse(x), "#") for x in htmls)}
+    shapes_of = lambda htmls: {s.layout(): s for s in (Shape(parse(x), "#") for x in htmls)}
     names, schema = ["host", "layout", "content", "mark"], "host string, layout long, content long, mark long"
 
     def counted(part, shapes):

@@ -169,3 +169,29 @@ def test_templates_equal_plain_counting(spark):
     assert got == want and want
     for r in h.main_text(df).collect():
         assert f"Head {r.page_id}" in r.text
+
+
+def test_long_lists_match_whole(monkeypatch):
+    """Aligned by rows of an array, with inner lists too: as large as by brute force, and every pair of it."""
+    import random
+
+    monkeypatch.setattr(h, "SMALL_TABLE", 0)
+    draw = random.Random(5)
+
+    def tree(depth):
+        inner = "".join(tree(depth - 1) for _ in range(draw.randint(0, 4))) if depth else ""
+        return f"<{(name := draw.choice(['div', 'section']))}>{inner}</{name}>"
+
+    for _ in range(60):
+        a, b = (h.Shape(h.parse(f"<div>{tree(3)}{tree(2)}</div>"), "#") for _ in range(2))
+        pairs = []
+        assert h.match_trees(a, b, pairs) == brute_match(a, b) == len(pairs)
+        assert all(x.label == y.label for x, y in pairs)
+
+
+def test_template_amid_a_long_list_is_found():
+    """Beyond 32 children at both ends and 1,024 nodes a reference was cut."""
+    page = lambda n: "<body>" + "".join(f"<div><p>{n}-{i}</p></div>" for i in range(700)) + "<p>same text</p>" + "".join(f"<div><p>{n}+{i}</p></div>" for i in range(700 + n)) + "</body>"
+    a, b = (h.Shape(h.parse(page(n)), "#") for n in (1, 9))
+    common = set(h.aligned(a.trimmed(), a)) & set(h.aligned(a.trimmed(), b))
+    assert h._mark("#/body/p", "same text") in common
