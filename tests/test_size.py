@@ -70,3 +70,12 @@ def test_nearest_vectors_by_blocks(spark, tmp_path, monkeypatch):
     cos = np.round(unit @ unit.T, 9)
     want = {(s, d) for s in range(0, 230, 50) for d in sorted((d for d in range(230) if d not in (s, 7, 9)), key=lambda d: (-cos[s, d], d))[:4]}
     assert {(r["src"], r["dst"]) for r in workloads.knn(spark, str(tmp_path)).collect()} == want
+
+
+def test_edges_of_generated_graphs_are_hashed_once(spark):
+    """As columns, the filter on loops hashed every bit of an edge again."""
+    from quotapath.graph import WeightedGraph
+    from quotapath.sources import generators
+
+    plan = WeightedGraph.from_edges(generators.rmat(spark, 6, 2), validate=False).edges._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("md5") <= 2  # of the weight only
