@@ -3,7 +3,7 @@
 import pytest
 
 from quotapath.graph import WeightedGraph
-from quotapath.operators import baselines, layout, metrics, quota
+from quotapath.operators import baselines, layout, metrics, prune, quota
 from quotapath.operators import tree as trees
 from quotapath.plans import superstep
 from quotapath.plans.stages import Stages
@@ -67,3 +67,11 @@ def test_supersteps_of_a_small_graph_are_no_jobs(spark, graphs):
         used.append((r.metrics.syncs, len(tracker.getJobIdsForGroup(f"quota {q}"))))
     assert used[0][0] > 4 * used[1][0] and used[0][1] == used[1][1]
     spark.sparkContext.setJobGroup("rest", "")
+
+
+def test_rounds_of_pruning_at_once(graphs, monkeypatch):
+    one = prune.run(graphs["power"], until_stable=True, quiet=2)
+    monkeypatch.setattr(prune, "_small", lambda *_: False)
+    many = prune.run(graphs["power"], until_stable=True, quiet=2)
+    assert one.stats == many.stats and sum(one.stats["found"]) > 0
+    assert _rows(one.useless) == _rows(many.useless) and _rows(one.graph.edges) == _rows(many.graph.edges)
