@@ -12,8 +12,8 @@ from quotapath.sources import generators
 
 @pytest.fixture(scope="module")
 def graphs(spark):
-    power = WeightedGraph.from_edges(generators.rmat(spark, 4, 2), name="power").stored(Stages(spark, "power"))
-    return {"power": power, "long": WeightedGraph.from_edges(generators.grid(spark, 2, 12)).stored(Stages(spark, "long"))}
+    small, power = (WeightedGraph.from_edges(generators.rmat(spark, k, 2)).stored(Stages(spark, "power")) for k in (4, 6))
+    return {"small": small, "power": power, "long": WeightedGraph.from_edges(generators.grid(spark, 3, 30)).stored(Stages(spark, "long"))}
 
 
 def _rows(df):
@@ -21,9 +21,9 @@ def _rows(df):
 
 
 RUNS = {
-    "quota": ("long", lambda g, s: quota.sssp(g, s, quota=8, parts=3, trace=True)),
-    "capped": ("power", lambda g, s: quota.sssp(g, s, quota=16, parts=3, send_cap=0.5, trace=True)),
-    "split": ("power", lambda g, s: quota.sssp(g, s, quota=32, parts=3, split_threshold=8, trace=True)),
+    "quota": ("long", lambda g, s: quota.sssp(g, s, quota=16, parts=4, trace=True)),
+    "capped": ("power", lambda g, s: quota.sssp(g, s, quota=32, parts=4, send_cap=0.5, trace=True)),
+    "split": ("power", lambda g, s: quota.sssp(g, s, quota=32, parts=4, split_threshold=12, trace=True)),
     "alone": ("power", lambda g, s: quota.sssp(g, s, quota=32, parts=1)),
     "near": ("power", lambda g, s: quota.sssp(g, s, quota=8, parts=2, max_dist=40)),
     "chaotic": ("power", lambda g, s: baselines.chaotic(g, s, trace=True)),
@@ -61,7 +61,7 @@ def test_one_task_does_the_same(graphs, monkeypatch, name):
 def test_supersteps_of_a_small_graph_are_no_jobs(spark, graphs):
     """Several times the supersteps, and no more jobs."""
     plan, tracker, used = layout.build(graphs["long"], 2), spark.sparkContext.statusTracker(), []
-    for q in (1, 16):
+    for q in (1, 64):
         spark.sparkContext.setJobGroup(f"quota {q}", "")
         r = quota.sssp(graphs["long"], 0, quota=q, layout=plan)
         used.append((r.metrics.syncs, len(tracker.getJobIdsForGroup(f"quota {q}"))))
@@ -70,8 +70,8 @@ def test_supersteps_of_a_small_graph_are_no_jobs(spark, graphs):
 
 
 def test_rounds_of_pruning_at_once(graphs, monkeypatch):
-    one = prune.run(graphs["power"], until_stable=True, quiet=2)
+    one = prune.run(graphs["small"], until_stable=True, quiet=2)
     monkeypatch.setattr(prune, "_small", lambda *_: False)
-    many = prune.run(graphs["power"], until_stable=True, quiet=2)
+    many = prune.run(graphs["small"], until_stable=True, quiet=2)
     assert one.stats == many.stats and sum(one.stats["found"]) > 0
     assert _rows(one.useless) == _rows(many.useless) and _rows(one.graph.edges) == _rows(many.graph.edges)
