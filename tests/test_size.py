@@ -72,6 +72,24 @@ def test_nearest_vectors_by_blocks(spark, tmp_path, monkeypatch):
     assert {(r["src"], r["dst"]) for r in workloads.knn(spark, str(tmp_path)).collect()} == want
 
 
+def test_common_edges_do_not_pass_the_driver(spark):
+    """The join of ``intersect`` broadcast a side that looked as small as the keys it was drawn from."""
+    assert "Broadcast" not in queries.QUERIES["edges_common"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_numbers_are_hashed_many_at_once():
+    import hashlib
+
+    import numpy as np
+
+    from quotapath.sources import generators
+
+    n = np.array([0, 7, 10, 99, 100, 123456, 10**9, 10**12 - 1, 10**17 + 3, 10**18, 2**63 - 1, -1, -987654321])
+    tails = [f"-{level}-7".encode() for level in (0, 9, 10, 29)]
+    want = [[int.from_bytes(hashlib.md5(b"%d%s" % (x, t)).digest()[:4]) for x in n.tolist()] for t in tails]
+    assert generators._hashed(n, tails).tolist() == want
+
+
 def test_edges_of_generated_graphs_are_hashed_once(spark):
     """As columns, the filter on loops hashed every bit of an edge again."""
     from quotapath.graph import WeightedGraph
