@@ -72,6 +72,35 @@ def test_nearest_vectors_by_blocks(spark, tmp_path, monkeypatch):
     assert {(r["src"], r["dst"]) for r in workloads.knn(spark, str(tmp_path)).collect()} == want
 
 
+def test_every_vector_has_its_neighbours(spark, tmp_path, monkeypatch):
+    """``sssp_float_knn`` asked every 50th one only: against brute force, over several blocks and groups."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+
+    rows = np.random.default_rng(5).normal(size=(130, 6)).astype(np.float32)
+    rows[20:40] = rows[90]  # copies tie, so ids decide
+    pq.write_table(pa.table({"vec_id": pa.array(range(130), pa.int64()), "embedding": pa.array(rows.tolist(), pa.list_(pa.float32()))}), tmp_path / "embeddings.parquet")
+    monkeypatch.setattr(workloads, "KNN_BLOCK", 16)
+    monkeypatch.setattr(workloads, "KNN_GROUP", 3)
+    unit = rows.astype(float) / np.sqrt((rows.astype(float) ** 2).sum(1))[:, None]
+    cos = np.round(unit @ unit.T, 9)
+    near = {s: sorted((d for d in range(130) if d != s), key=lambda d: (-cos[s, d], d))[:4] for s in range(130)}
+    assert {(r["src"], r["dst"]) for r in workloads.knn(spark, str(tmp_path), every=1).collect()} == {(s, d) for s in near for d in near[s]}
+    edges = {(min(s, d), max(s, d)): 1 - cos[s, d] for s in near for d in near[s]}
+    ends = [v for e in edges for v in e]
+    source = min(set(ends), key=lambda v: (-ends.count(v), v))
+    want = {source: 0.0}
+    while True:
+        lower = [(v, want[u] + w) for (a, b), w in edges.items() for u, v in ((a, b), (b, a)) if u in want and want[u] + w < want.get(v, np.inf) - 1e-12]
+        if not lower:
+            break
+        for v, d in lower:
+            want[v] = min(d, want.get(v, np.inf))
+    got = {r["id"]: r["dist"] for r in queries.QUERIES["sssp_float_knn"](spark, str(tmp_path)).collect()}
+    assert got == pytest.approx({v: round(d, 6) for v, d in want.items()}, abs=2e-6)
+
+
 def test_common_edges_do_not_pass_the_driver(spark):
     """The join of ``intersect`` broadcast a side that looked as small as the keys it was drawn from."""
     assert "Broadcast" not in queries.QUERIES["edges_common"](spark, SF)._jdf.queryExecution().executedPlan().toString()
